@@ -1,0 +1,68 @@
+"""Shared pieces of the training-data operators: table access, lineage cuts, native array helpers."""
+
+from __future__ import annotations
+
+import tempfile
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: The six ASCII characters of ``[\x20\x09-\x0D]``; Python's bytes.split() without arguments splits on exactly these.
+ASCII_SPACE = " \t\n\x0b\x0c\r"
+UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+
+
+def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
+    """Scan of one table, pruned to the named columns (all of them if none is named)."""
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return df.select(*columns) if columns else df
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint: survives the loss of any executor.
+
+    The folder is the session's ``spark.checkpoint.dir``; only where that is unset (tests, a local session)
+    a temporary folder is set.
+    """
+    spark = df.sparkSession
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="hubsplit-checkpoint-"))
+    return df.checkpoint(eager=True)
+
+
+def let(value: Column, body) -> Column:
+    """Evaluate ``value`` once and hand it to ``body`` as a lambda variable.
+
+    Without it the optimizer may inline an array expression into a lambda, which then evaluates it once per element.
+    """
+    return F.transform(F.array(value), body)[0]
+
+
+def ascii_lower(text: Column) -> Column:
+    """Lower-cases A-Z only. Pure ASCII takes the fast path; other text keeps its non-ASCII capitals."""
+    return F.when(F.length(text) == F.octet_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
+
+
+def prefix_sums(values: Column, block: int = 256) -> Column:
+    """Exclusive running sums of an int array, in two levels: linear memory and n * block work, never n squared."""
+
+    def total(a: Column) -> Column:
+        return F.aggregate(a, F.lit(0).cast("long"), lambda s, x: s + x)
+
+    def offsets(v: Column) -> Column:
+        blocks = F.transform(F.sequence(F.lit(0), F.floor((F.size(v) - 1) / block).cast("int")), lambda b: total(F.slice(v, b * block + 1, block)))
+        return let(blocks, lambda s: F.transform(F.sequence(F.lit(0), F.size(s) - 1), lambda b: total(F.slice(s, F.lit(1), b))))
+
+    def run(v: Column) -> Column:
+        return let(
+            offsets(v),
+            lambda o: F.transform(v, lambda x, i: F.get(o, F.floor(i / block).cast("int")) + total(F.slice(v, F.floor(i / block).cast("int") * block + 1, i % block))),
+        )
+
+    return let(values, lambda v: F.when(F.size(v) == 0, F.array().cast("array<bigint>")).otherwise(run(v)))
+
+
+def held_out(doc_id: Column, modulus: int, fold: int = 2) -> Column:
+    """True where crc32 of the id's text leaves the held-out remainder; a null id is never held out."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % modulus == fold, F.lit(False))
