@@ -20,47 +20,74 @@ from pyspark.sql import functions as F
 from .common import ascii_lower, let, table
 
 WINDOW = 13
-GRAM = 5
+GRAM = 4
 #: Rows of benchmark fingerprints or windows up to which they are broadcast (some 50 MB); beyond, the join shuffles.
 BROADCAST_ROWS = 500_000
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 
+#: A mark packs the upper bits of a hash above the word's number, so the least mark of a run names its leftmost place.
+PLACE_BITS = 30
+
+
 def words(text: Column) -> Column:
-    return F.filter(F.split(ascii_lower(F.coalesce(text, F.lit(""))), NOT_WORD), lambda w: w != "")
+    return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), NOT_WORD), "")
+
+
+def _shift(a: Column, by: int) -> Column:
+    return F.slice(a, by + 1, F.greatest(F.size(a) - by, F.lit(0)))
 
 
 def gram_hashes(hashes: Column, k: int) -> Column:
-    """Hash of the k words from each position, empty if there are fewer words."""
-    return F.when(F.size(hashes) >= k, F.transform(F.sequence(F.lit(0), F.size(hashes) - k), lambda i: F.xxhash64(*[F.get(hashes, i + j) for j in range(k)]))).otherwise(F.array().cast("array<bigint>"))
+    """Hash of the k words from each position, empty if there are fewer words; built by doubling, a pass for each bit of k."""
+
+    def grow(built: Column | None, size: int, power: Column, bit: int) -> Column:
+        if k >> bit & 1:
+            if built is None:
+                built, size = power, 1 << bit
+            else:
+                built, size = F.zip_with(power, _shift(built, 1 << bit), lambda a, b: F.xxhash64(a, b)), size + (1 << bit)
+        if size == k:
+            return F.slice(built, F.lit(1), F.greatest(F.size(hashes) - k + 1, F.lit(0)))
+        double = F.zip_with(power, _shift(power, 1 << bit), lambda a, b: F.xxhash64(a, b))
+        if built is None:
+            return let(double, lambda d: grow(None, 0, d, bit + 1))
+        return let(built, lambda g: let(double, lambda d: grow(g, size, d, bit + 1)))
+
+    return grow(None, 0, hashes, 0)
 
 
-def kept_positions(grams: Column, w: int) -> Column:
-    """Leftmost place of the least hash in each run of w hashes."""
-    if w == 1:
-        return F.when(F.size(grams) > 0, F.sequence(F.lit(0), F.size(grams) - 1)).otherwise(F.array().cast("array<int>"))
+def gram_key(h: Column) -> Column:
+    return F.shiftrightunsigned(h, PLACE_BITS + 1)
 
-    def place(i: Column) -> Column:
-        return let(F.slice(grams, i + 1, w), lambda s: i + F.array_position(s, F.array_min(s)).cast("int") - 1)
 
-    return F.when(F.size(grams) >= w, F.array_distinct(F.transform(F.sequence(F.lit(0), F.size(grams) - w), place))).otherwise(F.array().cast("array<int>"))
+def kept_marks(grams: Column, w: int) -> Column:
+    """The least mark of each run of w grams, once: sliding minima by doubling."""
+
+    def least_of(marks: Column, size: int) -> Column:
+        step = min(size, w - size)
+        if step == 0:
+            return F.array_distinct(F.slice(marks, F.lit(1), F.greatest(F.size(grams) - w + 1, F.lit(0))))
+        return let(F.zip_with(marks, _shift(marks, step), lambda a, b: F.least(a, b)), lambda m: least_of(m, size + step))
+
+    return let(F.transform(grams, lambda h, i: F.shiftleft(gram_key(h), PLACE_BITS).bitwiseOR(i.cast("long"))), lambda m: least_of(m, 1))
 
 
 def winnowed(docs: DataFrame, length: int, k: int) -> DataFrame:
-    """Kept k-grams of every document: (doc_id, text_hash, h, lead, around); around: the words of all windows with that gram."""
+    """Kept k-grams of every document: (doc_id, text_hash, h, p, around); around: the words of all windows with the gram at p."""
     reach = length - k
 
-    def marks(ws: Column) -> Column:
-        def of(hw: Column) -> Column:
-            return let(
-                gram_hashes(hw, k),
-                lambda g: F.transform(
-                    kept_positions(g, reach + 1),
-                    lambda p: F.struct(F.get(g, p).alias("h"), p.alias("p"), F.slice(ws, F.greatest(p - reach, F.lit(0)) + 1, F.least(p, F.lit(reach)) + length).alias("around")),
-                ),
-            )
+    def mark(ws: Column, m: Column) -> Column:
+        return let(
+            m.bitwiseAND(F.lit((1 << PLACE_BITS) - 1)).cast("int"),
+            lambda p: F.struct(F.shiftright(m, PLACE_BITS).alias("h"), p.alias("p"), F.slice(ws, F.greatest(p - reach, F.lit(0)) + 1, F.least(p, F.lit(reach)) + length).alias("around")),
+        )
 
-        return let(F.transform(ws, lambda x: F.xxhash64(x)), of)
+    def marks(ws: Column) -> Column:
+        return let(
+            F.transform(ws, lambda x: F.xxhash64(x)),
+            lambda hw: let(gram_hashes(hw, k), lambda g: let(kept_marks(g, reach + 1), lambda kept: F.transform(kept, lambda m: mark(ws, m)))),
+        )
 
     found = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), let(words(F.col("text")), marks).alias("marks"))
     return found.select("doc_id", "text_hash", F.explode("marks").alias("m")).select("doc_id", "text_hash", "m.h", "m.p", "m.around")
@@ -75,7 +102,7 @@ def occurrences(docs: DataFrame, items: DataFrame, length: int, k: int) -> DataF
     reach = length - k
     windows = items.select("item_id", F.explode(F.transform(F.sequence(F.lit(0), F.size("ws") - length), lambda i: F.array_join(F.slice(F.col("ws"), i + 1, length), " "))).alias("window"))
     windows = windows.groupBy("window").agg(F.collect_set("item_id").alias("items"))
-    grams = items.select(F.explode(let(F.transform("ws", lambda x: F.xxhash64(x)), lambda hw: gram_hashes(hw, k))).alias("h")).distinct()
+    grams = items.select(F.explode(let(F.transform("ws", lambda x: F.xxhash64(x)), lambda hw: F.transform(gram_hashes(hw, k), gram_key))).alias("h")).distinct()
     n = grams.count()
     near = winnowed(docs, length, k).join(_sized(grams, n), "h", "left_semi")
     lead = F.least("p", F.lit(reach))
