@@ -11,6 +11,8 @@ partition and a running number there, so a task that is run again gives the same
 
 from __future__ import annotations
 
+import re
+import unicodedata
 import zlib
 from collections.abc import Iterator
 
@@ -24,7 +26,7 @@ from .common import table
 CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
-_CACHE_LIMIT = 300_000
+_CACHE_LIMIT = 800_000
 _encoders: dict = {}
 
 
@@ -34,37 +36,67 @@ def vocabulary_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-class ChunkEncoder:
-    """Token ids of whole texts; ids of chunks between blanks and line ends are remembered.
+def _latin(*kinds: str) -> str:
+    """Regular-expression class body of the characters below U+0250 of these general categories."""
+    return "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] in kinds)
 
-    The tokenizer drops white space before it looks for words, so chunks encode alike alone and in their text.
+
+#: Texts of these characters alone need no normal form, and lower-case character by character.
+_PLAIN = re.compile("[\t\n\x0b\x0c\r -~\u00a1-\u012f\u0131-\u024f]*")
+#: How the vocabulary's own file says that normalised text splits into words; white space goes.
+_WORD = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_latin('L')}]+|[{_latin('N')}]|[^\\s{_latin('L', 'N')}]+")
+
+
+class WordEncoder:
+    """Token ids of whole texts, with the ids of words remembered.
+
+    Words are looked up one by one only in plain Latin texts without special tokens; new ones are encoded together, and the
+    ids of each end with the only id of a word end. Any other text goes to the tokenizer whole.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.known: dict[str, bytes] = {}
 
+    def learn(self, words: list[str]) -> None:
+        for at in range(0, len(words), 20_000):
+            part = words[at : at + 20_000]
+            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, "<u4")
+            ends = (np.flatnonzero(self.ends[ids]) + 1) * 4
+            if len(ends) != len(part):
+                for word in part:
+                    self.known[word] = self.whole(word)
+                continue
+            data, start = ids.tobytes(), 0
+            for word, end in zip(part, ends.tolist(), strict=True):
+                self.known[word] = data[start:end]
+                start = end
+
+    def whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
     def encode(self, texts: list[str]) -> list[bytes]:
-        split = [t.replace("\n", " ").split(" ") for t in texts]
+        plain = [_PLAIN.fullmatch(t) is not None and not any(s in t for s in self.special) for t in texts]
+        split = [_WORD.findall(t.lower()) if p else None for t, p in zip(texts, plain, strict=True)]
         known = self.known
         if len(known) > _CACHE_LIMIT:
             known.clear()
-        new = list({c for chunks in split for c in chunks if c not in known})
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            for chunk, e in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False), strict=True):
-                known[chunk] = np.array(e.ids, "<u4").tobytes()
-        return [b"".join([known[c] for c in chunks]) for chunks in split]
+        self.learn(list({w for words in split if words for w in words if w not in known}))
+        return [self.whole(t) if words is None else b"".join([known[w] for w in words]) for t, words in zip(texts, split, strict=True)]
 
 
-def encoder(path: str) -> ChunkEncoder:
+def encoder(path: str) -> WordEncoder:
     if path not in _encoders:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        _encoders[path] = ChunkEncoder(path)
+        _encoders[path] = WordEncoder(path)
     return _encoders[path]
 
 
@@ -87,8 +119,8 @@ def pack(docs: DataFrame, vocabulary: str | None = None, context: int = CONTEXT,
 
         number = TaskContext.get().partitionId() << 33
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
+            for at in range(0, whole.num_rows, 1024):
+                batch = whole.slice(at, 1024)
                 out: list[list] = [[] for _ in range(8)]
                 texts = [t or "" for t in batch.column(1).to_pylist()]
                 for doc_id, ids in zip(batch.column(0).to_pylist(), encoder(path).encode(texts), strict=True):
