@@ -74,13 +74,13 @@ def kept_marks(grams: Column, w: int) -> Column:
 
 
 def winnowed(docs: DataFrame, length: int, k: int) -> DataFrame:
-    """Kept k-grams of every document: (doc_id, text_hash, h, p, around); around: the words of all windows with the gram at p."""
+    """Kept k-grams of every document: (doc_id, text_hash, h, p, around); around: the words of all windows with the gram at p, null beyond the text."""
     reach = length - k
 
     def mark(ws: Column, m: Column) -> Column:
         return let(
             m.bitwiseAND(F.lit((1 << PLACE_BITS) - 1)).cast("int"),
-            lambda p: F.struct(F.shiftright(m, PLACE_BITS).alias("h"), p.alias("p"), F.slice(ws, F.greatest(p - reach, F.lit(0)) + 1, F.least(p, F.lit(reach)) + length).alias("around")),
+            lambda p: F.struct(F.shiftright(m, PLACE_BITS).alias("h"), p.alias("p"), F.array(*[F.get(ws, p + j) for j in range(-reach, length)]).alias("around")),
         )
 
     def marks(ws: Column) -> Column:
@@ -90,7 +90,8 @@ def winnowed(docs: DataFrame, length: int, k: int) -> DataFrame:
         )
 
     found = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), let(words(F.col("text")), marks).alias("marks"))
-    return found.select("doc_id", "text_hash", F.explode("marks").alias("m")).select("doc_id", "text_hash", "m.h", "m.p", "m.around")
+    # The outer explode: before a plain one the optimizer filters by the array's size and evaluates the whole array anew for that.
+    return found.select("doc_id", "text_hash", F.explode_outer("marks").alias("m")).filter("m is not null").select("doc_id", "text_hash", "m.h", "m.p", "m.around")
 
 
 def _sized(df: DataFrame, rows: int) -> DataFrame:
@@ -105,10 +106,9 @@ def occurrences(docs: DataFrame, items: DataFrame, length: int, k: int) -> DataF
     grams = items.select(F.explode(let(F.transform("ws", lambda x: F.xxhash64(x)), lambda hw: F.transform(gram_hashes(hw, k), gram_key))).alias("h")).distinct()
     n = grams.count()
     near = winnowed(docs, length, k).join(_sized(grams, n), "h", "left_semi")
-    lead = F.least("p", F.lit(reach))
-    starts = F.sequence(F.lit(0), F.least(lead, F.size("around") - length))
-    near = near.filter(F.size("around") >= length).select(
-        "doc_id", "text_hash", F.explode(F.transform(starts, lambda j: F.struct((F.col("p") - lead + j).alias("s"), F.array_join(F.slice(F.col("around"), j + 1, length), " ").alias("window")))).alias("x")
+    inside = F.filter(F.sequence(F.lit(0), F.lit(reach)), lambda j: F.get("around", j).isNotNull() & F.get("around", j + length - 1).isNotNull())
+    near = near.select(
+        "doc_id", "text_hash", F.explode(F.transform(inside, lambda j: F.struct((F.col("p") - reach + j).alias("s"), F.array_join(F.slice("around", j + 1, length), " ").alias("window")))).alias("x")
     )
     hits = near.select("doc_id", "text_hash", "x.s", "x.window").join(_sized(windows, n), "window")
     return hits.select("doc_id", "text_hash", "s", F.lit(length).alias("n"), "items").dropDuplicates(["doc_id", "text_hash", "s", "n"])
