@@ -7,20 +7,24 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from ..session import ship
-from . import decontamination, exact_dedup, near_dedup, packing, token_counts
+from . import decontamination, exact_dedup, line_dedup, near_dedup, packing, suffix_dedup, token_counts, toxicity
 
 _QUERIES = {
     f.__name__: f
     for f in (
         packing.op1_packing,
         near_dedup.op2_simhash_near_dedup,
+        line_dedup.op3_line_dedup,
+        suffix_dedup.op4_suffix_array_dedup,
         token_counts.op5_token_counts,
+        toxicity.op6_toxicity,
         decontamination.op7_benchmark_decontamination,
         exact_dedup.op10_exact_dedup,
     )
 }
 
 SQL = {
+    "op3_line_dedup": line_dedup.SQL,
     "op7_benchmark_decontamination": decontamination.SQL,
     "op10_exact_dedup": exact_dedup.SQL,
 }
