@@ -56,13 +56,24 @@ def dedup_lines(docs: DataFrame, least_lines: int = LEAST_LINES, reach: int = RE
     """One row per document: what stays and what goes, with the kept text."""
     text = F.coalesce("text", F.lit(""))
     keyed = docs.select("doc_id", F.xxhash64(text).alias("text_hash"), text.alias("text"))
-    cut = keyed.select("doc_id", "text_hash", F.explode_outer(F.filter(chunks(F.col("text"), reach, divisor), lambda c: c["n"] >= least_lines)).alias("c")).filter("c is not null")
-    cut = cut.select("doc_id", "text_hash", F.col("c.first").alias("first"), F.col("c.body").alias("body"), F.unhex(F.md5("c.body")).alias("digest"))
+    multi = F.filter(chunks(F.col("text"), reach, divisor), lambda c: c["n"] >= least_lines)
     place = F.struct(F.col("doc_id").isNull().alias("absent"), F.col("doc_id").alias("d"), F.col("text_hash").alias("t"), F.col("first").alias("f"))
-    shared = cut.groupBy("digest").agg(F.count(F.lit(1)).alias("times"), F.min(place).alias("home")).filter("times > 1")
-    again = cut.join(shared.select("digest", "home"), "digest").withColumn("at_home", place == F.col("home"))
-    homes = again.filter("at_home").groupBy("digest").agg(F.first("body").alias("home_body"))
-    gone = again.filter("not at_home").join(homes, "digest").filter("body = home_body")
+    # Digests travel first; only chunks whose digest occurs again are cut out of their documents for the comparison of bytes.
+    digests = keyed.select("doc_id", "text_hash", F.explode_outer(F.transform(multi, lambda c: F.struct(c["first"].alias("first"), F.unhex(F.md5(c["body"])).alias("digest")))).alias("c"))
+    digests = digests.filter("c is not null").select("doc_id", "text_hash", "c.first", "c.digest")
+    shared = digests.groupBy("digest").agg(F.count(F.lit(1)).alias("times"), F.min(place).alias("home")).filter("times > 1")
+    again = digests.join(shared.select("digest", "home"), "digest").select("doc_id", "text_hash", "first", (place == F.col("home")).alias("at_home"))
+    again = again.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "at_home")).alias("marks")).select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), "marks")
+    marked = keyed.join(again, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t"))).dropDuplicates(["doc_id", "text_hash"])
+
+    def bodies(at_home: bool) -> DataFrame:
+        wanted = F.transform(F.filter("marks", lambda m: m["at_home"] == at_home), lambda m: m["first"])
+        found = let(wanted, lambda w: F.filter(multi, lambda c: F.array_contains(w, c["first"])))
+        rows = marked.filter(F.exists("marks", lambda m: m["at_home"] == at_home)).select("doc_id", "text_hash", F.explode_outer(found).alias("c"))
+        return rows.select("doc_id", "text_hash", F.col("c.first").alias("first"), F.col("c.body").alias("body"), F.unhex(F.md5("c.body")).alias("digest"))
+
+    homes = bodies(True).select("digest", F.col("body").alias("home_body"))
+    gone = bodies(False).join(homes, "digest").filter("body = home_body")
     gone = gone.groupBy("doc_id", "text_hash").agg(F.collect_set("first").alias("gone")).select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), "gone")
     out = keyed.join(gone, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t")), "left")
     # Only documents that lose something are cut again.

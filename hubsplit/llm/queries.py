@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from ..session import ship
-from . import decontamination, exact_dedup, line_dedup, near_dedup, packing, suffix_dedup, token_counts, toxicity
+from . import decontamination, exact_dedup, language_model, line_dedup, near_dedup, packing, pii, suffix_dedup, token_counts, toxicity
 
 _QUERIES = {
     f.__name__: f
@@ -19,6 +19,8 @@ _QUERIES = {
         token_counts.op5_token_counts,
         toxicity.op6_toxicity,
         decontamination.op7_benchmark_decontamination,
+        language_model.op8_lm_scoring,
+        pii.op9_pii,
         exact_dedup.op10_exact_dedup,
     )
 }

@@ -31,7 +31,7 @@ from .common import held_out, table
 
 BUCKETS = 1 << 16
 DIM, FILTERS, WIDTHS = 8, 6, (1, 2, 3)
-TRAIN_ROWS = 4000
+TRAIN_ROWS = 3000
 THRESHOLD = 0.3
 MIN_CALIBRATION = 40
 _WORD = re.compile(r"\w+")
