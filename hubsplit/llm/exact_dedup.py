@@ -20,13 +20,14 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, table
+from .common import claim, cut, table
 
 COUNTERS = 1024
 
 
 @F.pandas_udf(T.BinaryType())
 def normalised_digest(text: pd.Series) -> pd.Series:
+    claim("exact dedup")
     return pd.Series([hashlib.sha256(b"".join((t or "").encode("utf-8", "surrogatepass").split())).digest() for t in text], dtype=object)
 
 

@@ -187,33 +187,52 @@ class Scorer:
     log_z: np.ndarray
     class_log: np.ndarray  # log10 of each class's smoothing denominator
 
-    def score(self, texts: list, symbols: _Symbols) -> Iterator[tuple]:
-        first_class, n = len(self.own), len(self.model.bias)
+    def prepared(self) -> tuple:
+        """Places of the frequent words, then one for each class; symbol and log10(count + 1) of each place."""
+        words = list(self.frequent)
+        symbols = _Symbols(self.own)
+        symbol = np.array([*[symbols[w] for w in words], *range(len(self.own), len(self.own) + CLASSES)])
+        log = np.log10(np.array([*self.frequent.values(), *[0] * CLASSES], np.float64) + 1)
+        return _Symbols({w: i for i, w in enumerate(words)}), symbol, log
+
+    def score(self, texts: list, prepared: tuple) -> Iterator[tuple]:
+        places, symbol, log = prepared
+        known, first_class, n = len(self.frequent), len(self.own), len(self.model.bias)
         first = self.model.one @ self.model.out.T + self.model.bias
         second = self.model.two @ self.model.out.T
-        own_log = {w: float(np.log10(self.frequent[w] + 1)) for w in self.own if w in self.frequent}
-        logs = {w: float(np.log10(c + 1)) for w, c in self.frequent.items()}
         for text in texts:
             words = tokens(text)
-            s = np.fromiter(map(symbols.__getitem__, words), np.int64, len(words))
+            at = np.fromiter(map(places.__getitem__, words), np.int64, len(words))
+            s, value = symbol[at], log[at]
             padded = np.concatenate([[n, n], s])
             one, two = padded[1:-1], padded[:-2]
             bilinear = float((first[one, s] + second[two, s] - self.log_z[one, two]).sum(dtype=np.float64)) / np.log(10)
             rare = s >= first_class
-            values = [logs.get(w) for w in words]
-            tail = [word_hash(w) for w, v in zip(words, values, strict=True) if v is None]
-            known = len(words) - len(tail)
-            total = sum(v for v in values if v is not None)
-            own = sum(own_log.get(w, 0.0) for w, r in zip(words, rare.tolist(), strict=True) if not r)
-            yield len(words), known, total, bilinear - own - float(self.class_log[s[rare] - first_class].sum()), tail
+            tail = [word_hash(words[i]) for i in np.flatnonzero(at >= known).tolist()]
+            part = bilinear - float(value[~rare].sum()) - float(self.class_log[s[rare] - first_class].sum())
+            yield len(words), len(words) - len(tail), float(value.sum()), part, tail
+
+
+def frequent_words(counts: DataFrame, limit: int) -> DataFrame:
+    """The most frequent words, ``limit`` at most, most frequent first: all from a count upwards that a histogram of counts gives.
+
+    A sort with so large a limit would have every task send that many rows to the driver.
+    """
+    level = F.floor(F.log2("n") * 64).cast("int")
+    room, least = limit, None
+    for r in counts.groupBy(level.alias("level")).count().orderBy(F.desc("level")).collect():  # a few thousand levels at most
+        room -= r["count"]
+        if room < 0:
+            break
+        least = r["level"]
+    return counts.filter(level >= (least if least is not None else 1 << 30)).orderBy(F.desc("n"), "word").select("word", "n")
 
 
 def train(docs: DataFrame, counts: DataFrame) -> tuple[Scorer, int, int]:
     """docs: the training documents. Returns the scorer, N and V."""
     spark = docs.sparkSession
     n, v = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
-    top = counts.orderBy(F.desc("n"), "word").limit(FREQUENT).select("word", "n").collect()  # bounded by FREQUENT
-    frequent = {bytes(r["word"]): r["n"] for r in top}
+    frequent = {bytes(r["word"]): r["n"] for r in frequent_words(counts, FREQUENT).collect()}
     end = counts.filter(F.length("word") == 0).select("n").first()
     if end:
         frequent[END] = end["n"]
@@ -273,11 +292,11 @@ def lm_scores(docs: DataFrame, training: DataFrame) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        symbols = _Symbols(sent.value.own)
+        prepared = sent.value.prepared()
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 batch = whole.slice(at, 1024)
-                rows = list(zip(*sent.value.score(batch.column(1).to_pylist(), symbols), strict=True)) or [[]] * 5
+                rows = list(zip(*sent.value.score(batch.column(1).to_pylist(), prepared), strict=True)) or [[]] * 5
                 kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, t) for c, t in zip(rows, kinds, strict=True)]], ["doc_id", "n_tokens", "known", "total", "part", "tail"])
 

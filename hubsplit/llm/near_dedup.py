@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, table
+from .common import claim, cut, table
 
 MAX_BITS = 3
 PIVOTS = 16
@@ -57,6 +57,7 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
 
 @F.pandas_udf(T.LongType())
 def simhash(text: pd.Series) -> pd.Series:
+    claim("near dedup")
     return pd.Series(np.array([fingerprint(t) for t in text], np.uint64).astype(np.int64), dtype="int64")
 
 

@@ -21,12 +21,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import claim, table
 
 CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
-_CACHE_LIMIT = 800_000
+_CACHE_LIMIT = 600_000
 _encoders: dict = {}
 
 
@@ -119,6 +119,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, context: int = CONTEXT,
 
         number = TaskContext.get().partitionId() << 33
         for whole in batches:
+            claim("packing", _encoders.clear)
             for at in range(0, whole.num_rows, 1024):
                 batch = whole.slice(at, 1024)
                 out: list[list] = [[] for _ in range(8)]

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import claim, table
 from .packing import vocabulary_path
 
 VOCABULARY = "byte_bpe_50k.tiktoken"
@@ -41,6 +41,7 @@ def length_histogram(docs: DataFrame, vocabulary: str | None = None) -> DataFram
     path = vocabulary or vocabulary_path(VOCABULARY)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("token counts", _encodings.clear)
         tokens = encoding(path)
         for batch in batches:
             sizes = [len(tokens.encode_ordinary(t)) if t else 0 for t in batch.column(1).to_pylist()]

@@ -1,6 +1,6 @@
 r"""Toxicity by a convolutional text classifier in numpy.
 
-Words and their five-letter beginnings have hashed embeddings; filters of several widths slide over the whole
+Words and their four-letter beginnings have hashed embeddings; filters of several widths slide over the whole
 text, each keeps its maximum, and a logistic unit reads the maxima. The first embedding dimensions start from smoothed log odds of
 the hashed words in the labelled documents, everything is then trained together by gradient steps. Scores are
 calibrated on a fold of the training labels, as are thresholds for each language, where it has enough labels.
@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import held_out, table
+from .common import claim, held_out, table
 
 BUCKETS = 1 << 16
 DIM, FILTERS, WIDTHS = 8, 6, (1, 2, 3)
@@ -41,10 +41,10 @@ class _Words(dict):
     """Word -> its bucket and that of its beginning, in one number."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 400_000:
+        if len(self) > 200_000:
             self.clear()
         whole = zlib.crc32(word.encode("utf-8", "surrogatepass")) % BUCKETS
-        start = zlib.crc32(b"^" + word[:5].encode("utf-8", "surrogatepass")) % BUCKETS
+        start = zlib.crc32(b"^" + word[:4].encode("utf-8", "surrogatepass")) % BUCKETS
         self[word] = value = whole * BUCKETS + start
         return value
 
@@ -89,18 +89,22 @@ class Model:
             out[full, n * FILTERS : (n + 1) * FILTERS] = np.maximum(np.maximum.reduceat(z, ends[full] - sizes[full]), 0)
         return out
 
-    def logits(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        return self.maxima(ids, sizes) @ self.out + self.shift
+    def logits_of(self, docs: list[np.ndarray]) -> np.ndarray:
+        return self.maxima_of(docs) @ self.out + self.shift
+
+    def maxima_of(self, docs: list[np.ndarray]) -> np.ndarray:
+        """maxima(), some texts at a time."""
+        out, first, size = [np.zeros((0, FILTERS * len(WIDTHS)), np.float32)], 0, 0
+        for number, ids in enumerate(docs):
+            size += len(ids)
+            if size > 200_000 or number == len(docs) - 1:
+                part = docs[first : number + 1]
+                out.append(self.maxima(np.concatenate(part), np.array([len(x) for x in part])))
+                first, size = number + 1, 0
+        return np.concatenate(out)
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
-        out, held, size = [], [], 0
-        for number, text in enumerate(texts):
-            held.append(word_ids(text))
-            size += len(held[-1])
-            if size > 200_000 or number == len(texts) - 1:
-                out.append(self.logits(np.concatenate(held), np.array([len(x) for x in held])))
-                held, size = [], 0
-        z = np.concatenate(out) if out else np.empty(0)
+        z = np.concatenate([np.zeros(0, np.float32), *[self.logits_of([word_ids(t) for t in texts[at : at + 256]]) for at in range(0, len(texts), 256)]])
         return sigmoid(self.scale[0] * z.astype(np.float64) + self.scale[1])
 
 
@@ -127,12 +131,10 @@ def train(docs: list[np.ndarray], labels: np.ndarray, epochs: int = 4, seed: int
         f[:, :2, 0] += 1 / w
         f[:, 0, 1] += 1 / w
     model = Model(whole, start, filters, [np.zeros(FILTERS, np.float32) for _ in WIDTHS], np.zeros(FILTERS * len(WIDTHS), np.float32))
-    sizes = np.array([len(x) for x in docs])
-    flat = np.concatenate(docs)
 
     def read_out(steps: int) -> None:
         """Logistic unit on fixed maxima, by Newton steps with a ridge."""
-        f = np.hstack([model.maxima(flat, sizes), np.ones((len(docs), 1), np.float32)]).astype(np.float64)
+        f = np.hstack([model.maxima_of(docs), np.ones((len(docs), 1), np.float32)]).astype(np.float64)
         v = np.append(model.out, model.shift).astype(np.float64)
         for _ in range(steps):
             p = sigmoid(f @ v)
@@ -183,7 +185,7 @@ def calibrate(model: Model, docs: list[np.ndarray], labels: np.ndarray, langs: l
     model.shift += prior_shift
     if not len(docs):
         return
-    z = model.logits(np.concatenate(docs), np.array([len(x) for x in docs])).astype(np.float64)
+    z = model.logits_of(docs).astype(np.float64)
     weight = np.where(labels == 1, 1.0, np.exp(-prior_shift))
     if min(labels.sum(), (1 - labels).sum()) >= MIN_CALIBRATION:
         a, b = 1.0, 0.0
@@ -242,6 +244,7 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
     @F.pandas_udf(T.DoubleType())
     def score(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for text in batches:
+            claim("toxicity", _words.clear)
             yield pd.Series(sent.value.scores(text.tolist()))
 
     return docs.withColumn("score", score("text"))
