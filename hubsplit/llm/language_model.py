@@ -249,7 +249,8 @@ def train(docs: DataFrame, counts: DataFrame) -> tuple[Scorer, int, int]:
     if n:
         warm = Trainer(model, symbol_counts)
         symbols = _Symbols(own)
-        rows = docs.select("text").orderBy(F.xxhash64("text")).limit(WARM_DOCS)
+        share = min(1.0, WARM_DOCS / max(1, frequent.get(END, 1)))
+        rows = docs.filter(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30)) <= int(share * (1 << 30))).select("text").limit(2 * WARM_DOCS)
         for r in rows.collect() * 3:  # the model only starts here; all documents train it below
             words = tokens(r["text"])
             warm.feed(np.fromiter(map(symbols.__getitem__, words), np.int64, len(words)))

@@ -26,7 +26,7 @@ from .common import claim, table
 CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
-_CACHE_LIMIT = 600_000
+_CACHE_LIMIT = 400_000
 _encoders: dict = {}
 
 

@@ -1,6 +1,6 @@
 r"""Toxicity by a convolutional text classifier in numpy.
 
-Words and their four-letter beginnings have hashed embeddings; filters of several widths slide over the whole
+Words and their five-letter beginnings have hashed embeddings; filters of several widths slide over the whole
 text, each keeps its maximum, and a logistic unit reads the maxima. The first embedding dimensions start from smoothed log odds of
 the hashed words in the labelled documents, everything is then trained together by gradient steps. Scores are
 calibrated on a fold of the training labels, as are thresholds for each language, where it has enough labels.
@@ -15,6 +15,7 @@ label 1 (0 without labels); other columns are ignored.
 
 from __future__ import annotations
 
+import copy
 import re
 import zlib
 from collections.abc import Iterator
@@ -44,7 +45,7 @@ class _Words(dict):
         if len(self) > 200_000:
             self.clear()
         whole = zlib.crc32(word.encode("utf-8", "surrogatepass")) % BUCKETS
-        start = zlib.crc32(b"^" + word[:4].encode("utf-8", "surrogatepass")) % BUCKETS
+        start = zlib.crc32(b"^" + word[:5].encode("utf-8", "surrogatepass")) % BUCKETS
         self[word] = value = whole * BUCKETS + start
         return value
 
@@ -132,19 +133,31 @@ def train(docs: list[np.ndarray], labels: np.ndarray, epochs: int = 4, seed: int
         f[:, 0, 1] += 1 / w
     model = Model(whole, start, filters, [np.zeros(FILTERS, np.float32) for _ in WIDTHS], np.zeros(FILTERS * len(WIDTHS), np.float32))
 
-    def read_out(steps: int) -> None:
-        """Logistic unit on fixed maxima, by Newton steps with a ridge."""
+    def read_out(steps: int) -> float:
+        """Logistic unit on fixed maxima: Newton steps with a ridge, halved while they don't help. Returns the loss."""
         f = np.hstack([model.maxima_of(docs), np.ones((len(docs), 1), np.float32)]).astype(np.float64)
         v = np.append(model.out, model.shift).astype(np.float64)
+        ridge = np.append(np.full(len(v) - 1, 1.0), 1e-3)
+
+        def loss(v: np.ndarray) -> float:
+            z = f @ v
+            return float((np.logaddexp(0, z) - labels * z).sum() + (ridge * v * v).sum() / 2)
+
+        now = loss(v)
         for _ in range(steps):
             p = sigmoid(f @ v)
-            ridge = np.append(np.full(len(v) - 1, 1.0), 1e-3)
-            v -= np.linalg.solve((f * (p * (1 - p))[:, None]).T @ f + np.diag(ridge), f.T @ (p - labels) + ridge * v)
+            step = np.linalg.solve((f * (p * (1 - p))[:, None]).T @ f + np.diag(ridge), f.T @ (p - labels) + ridge * v)
+            while np.abs(step).max() > 1e-6 and not loss(v - step) < now:
+                step /= 2
+            v = v - step
+            now = loss(v)
         model.out, model.shift = v[:-1].astype(np.float32), float(v[-1])
+        return now
 
-    read_out(8)
+    first_loss = read_out(12)
+    before = copy.deepcopy(model)
     for epoch in range(epochs):
-        rate = np.float32(0.05 / (1 + epoch))
+        rate = np.float32(0.01 / (1 + epoch))
         for d in rng.permutation(len(docs)).tolist():
             ids = docs[d]
             if not len(ids):
@@ -162,8 +175,8 @@ def train(docs: list[np.ndarray], labels: np.ndarray, epochs: int = 4, seed: int
             error = np.float32(sigmoid(np.array(value @ model.out + model.shift)) - labels[d])
             if abs(error) < 0.02:
                 continue
-            back = error * model.out * (value > 0)
-            model.out -= rate * error * value
+            back = np.clip(error * model.out * (value > 0), -1, 1)
+            model.out -= rate * np.clip(error * value, -1, 1)
             model.shift -= float(rate * error)
             for n, w in enumerate(WIDTHS):
                 if place[n] is None:
@@ -176,8 +189,8 @@ def train(docs: list[np.ndarray], labels: np.ndarray, epochs: int = 4, seed: int
                     np.subtract.at(whole, ids[at] // BUCKETS, step)
                     np.subtract.at(start, ids[at] % BUCKETS, step)
                 model.bias[n] -= rate * g
-    read_out(8)
-    return model
+    finite = all(np.isfinite(x).all() for x in (whole, start, *filters, *model.bias))
+    return model if finite and read_out(12) <= first_loss else before  # training may only improve on its start
 
 
 def calibrate(model: Model, docs: list[np.ndarray], labels: np.ndarray, langs: list, prior_shift: float) -> None:
@@ -211,8 +224,9 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> Mod
     """docs: doc_id, text, lang; labels: doc_id, toxic - only those that may be learnt from."""
     usable = labels.filter("doc_id is not null and toxic in (0, 1)").select("doc_id", F.col("toxic").cast("int").alias("toxic"))
     totals = {r["toxic"]: r["count"] for r in usable.groupBy("toxic").count().collect()}  # two numbers
-    drawn = [usable.filter(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_rows) for y in (0, 1)]
-    picked = F.broadcast(drawn[0].unionByName(drawn[1]))  # 2 * train_rows short rows at most
+    # By hash, so that no task sorts or sends more than its share; the limit is a bound that chance can't pass.
+    drawn = [usable.filter((F.col("toxic") == y) & (F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) <= int(min(1.0, train_rows / max(1, totals.get(y, 1))) * (1 << 30)))).limit(2 * train_rows) for y in (0, 1)]
+    picked = F.broadcast(drawn[0].unionByName(drawn[1]))  # 4 * train_rows short rows at most
 
     @F.pandas_udf(T.BinaryType())
     def ids(text: pd.Series) -> pd.Series:
