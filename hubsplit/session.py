@@ -30,6 +30,8 @@ def build(app: str = "hubsplit", master: str | None = None, **conf: str) -> Spar
 
 def ship(spark: SparkSession) -> None:
     """Sends this package to the executors once per application, so Python tasks can import it anywhere."""
+    if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":  # the default: too many long texts at once
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
     context = spark.sparkContext
     if context.applicationId in _shipped:
         return
