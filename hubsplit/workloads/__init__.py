@@ -1,5 +1,6 @@
 """Workloads: the queries that run each method, baseline, measure and operator on the given tables."""
 
 from ..queries import REGISTRY
+from . import graphs
 
-__all__ = ["REGISTRY"]
+__all__ = ["REGISTRY", "graphs"]
