@@ -26,7 +26,7 @@ from .common import claim, table
 CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
-_CACHE_LIMIT = 400_000
+_CACHE_LIMIT = 250_000
 _encoders: dict = {}
 
 
@@ -120,8 +120,8 @@ def pack(docs: DataFrame, vocabulary: str | None = None, context: int = CONTEXT,
         number = TaskContext.get().partitionId() << 33
         for whole in batches:
             claim("packing", _encoders.clear)
-            for at in range(0, whole.num_rows, 1024):
-                batch = whole.slice(at, 1024)
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
                 out: list[list] = [[] for _ in range(8)]
                 texts = [t or "" for t in batch.column(1).to_pylist()]
                 for doc_id, ids in zip(batch.column(0).to_pylist(), encoder(path).encode(texts), strict=True):

@@ -42,7 +42,7 @@ class _Words(dict):
     """Word -> its bucket and that of its beginning, in one number."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 200_000:
+        if len(self) > 100_000:
             self.clear()
         whole = zlib.crc32(word.encode("utf-8", "surrogatepass")) % BUCKETS
         start = zlib.crc32(b"^" + word[:5].encode("utf-8", "surrogatepass")) % BUCKETS
