@@ -26,7 +26,8 @@ from .common import claim, table
 CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
-_CACHE_LIMIT = 250_000
+#: Words of a generation of remembered ids; two generations are held.
+_CACHE_LIMIT = 200_000
 _encoders: dict = {}
 
 
@@ -63,11 +64,12 @@ class WordEncoder:
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def learn(self, words: list[str]) -> None:
         for at in range(0, len(words), 20_000):
             part = words[at : at + 20_000]
-            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, "<u4")
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
             ends = (np.flatnonzero(self.ends[ids]) + 1) * 4
             if len(ends) != len(part):
                 for word in part:
@@ -84,10 +86,13 @@ class WordEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         plain = [_PLAIN.fullmatch(t) is not None and not any(s in t for s in self.special) for t in texts]
         split = [_WORD.findall(t.lower()) if p else None for t, p in zip(texts, plain, strict=True)]
-        known = self.known
-        if len(known) > _CACHE_LIMIT:
-            known.clear()
-        self.learn(list({w for words in split if words for w in words if w not in known}))
+        if len(self.known) > _CACHE_LIMIT:
+            self.older, self.known = self.known, {}
+        known, older = self.known, self.older
+        new = {w for words in split if words for w in words if w not in known}
+        met = new & older.keys()
+        known.update((w, older[w]) for w in met)
+        self.learn(list(new - met))
         return [self.whole(t) if words is None else b"".join([known[w] for w in words]) for t, words in zip(texts, split, strict=True)]
 
 
