@@ -15,6 +15,7 @@ import re
 import unicodedata
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +28,7 @@ CONTEXT = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
 #: Words of a generation of remembered ids; two generations are held.
-_CACHE_LIMIT = 200_000
+_CACHE_LIMIT = 250_000
 _encoders: dict = {}
 
 
@@ -89,11 +90,11 @@ class WordEncoder:
         if len(self.known) > _CACHE_LIMIT:
             self.older, self.known = self.known, {}
         known, older = self.known, self.older
-        new = {w for words in split if words for w in words if w not in known}
+        new = set(chain.from_iterable(words for words in split if words)) - known.keys()
         met = new & older.keys()
         known.update((w, older[w]) for w in met)
         self.learn(list(new - met))
-        return [self.whole(t) if words is None else b"".join([known[w] for w in words]) for t, words in zip(texts, split, strict=True)]
+        return [self.whole(t) if words is None else b"".join(map(known.__getitem__, words)) for t, words in zip(texts, split, strict=True)]
 
 
 def encoder(path: str) -> WordEncoder:
@@ -125,8 +126,8 @@ def pack(docs: DataFrame, vocabulary: str | None = None, context: int = CONTEXT,
         number = TaskContext.get().partitionId() << 33
         for whole in batches:
             claim("packing", _encoders.clear)
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
+            for at in range(0, whole.num_rows, 1024):
+                batch = whole.slice(at, 1024)
                 out: list[list] = [[] for _ in range(8)]
                 texts = [t or "" for t in batch.column(1).to_pylist()]
                 for doc_id, ids in zip(batch.column(0).to_pylist(), encoder(path).encode(texts), strict=True):
