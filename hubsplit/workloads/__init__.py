@@ -1,6 +1,6 @@
 """Workloads: the queries that run each method, baseline, measure and operator on the given tables."""
 
 from ..queries import REGISTRY
-from . import graphs
+from . import graphs, relational, streams
 
-__all__ = ["REGISTRY", "graphs"]
+__all__ = ["REGISTRY", "graphs", "relational", "streams"]
