@@ -29,6 +29,34 @@ def pull(edges: DataFrame, vec: DataFrame, variant: str = "routed", agg: str = "
     return placed.join(shipped, ["part", "src"]).groupBy("part", F.col("dst").alias("id")).agg(_val(agg)).drop("part")
 
 
+class Routed:
+    """Pull with what doesn't change between iterations kept: edges placed by partition of their destination, and the routes of sources."""
+
+    def __init__(self, edges: DataFrame, partitions: int = 64):
+        placed = edges.withColumn("part", F.pmod(F.xxhash64("dst"), F.lit(partitions)).cast("int"))
+        self.placed = placed.repartition(partitions, "part").persist()
+        self.routes = self.placed.select("src", "part").distinct().repartition(partitions, "src").persist()
+
+    def __call__(self, vec: DataFrame, agg: str = "sum") -> DataFrame:
+        shipped = self.routes.join(vec.select(F.col("id").alias("src"), "val"), "src")
+        return self.placed.join(shipped, ["part", "src"]).groupBy("part", F.col("dst").alias("id")).agg(_val(agg)).drop("part")
+
+    def unpersist(self) -> None:
+        self.placed.unpersist()
+        self.routes.unpersist()
+
+
+class PreparedHubSplit:
+    """hub_split() for many iterations over one layout."""
+
+    def __init__(self, layout: HubSplit, partitions: int = 64):
+        self.flipped = layout.flipped.select("src", "dst").repartition(partitions, "src").persist()
+        self.pull = Routed(layout.sparse, partitions)
+
+    def __call__(self, vec: DataFrame, agg: str = "sum") -> DataFrame:
+        return push(self.flipped, vec, "buffer", agg).unionByName(self.pull(vec, agg))
+
+
 def push(edges: DataFrame, vec: DataFrame, protection: str = "buffer", agg: str = "sum", partitions: int = 64) -> DataFrame:
     """atomic: each contribution travels alone; buffer: task-private sums are merged; dst_partition: values go to the owners of destinations."""
     if protection == "atomic":

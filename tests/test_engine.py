@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from hubsplit.algos import iterative
 from hubsplit.graph.model import Graph, degrees
-from hubsplit.kernel.engines import ENGINES
+from hubsplit.kernel.engines import ENGINES, PreparedHubSplit
 from hubsplit.layout import builder, hubs
 from hubsplit.layout.builder import HubSplit
 from hubsplit.measures import locality
@@ -77,6 +77,7 @@ def test_engines_agree_with_dense_product(spark, shape):
     frame_vec = spark.createDataFrame([(i, int(x)) for i, x in enumerate(vec)], "id long, val long")
     for name, engine in ENGINES.items():
         assert values(engine(g.edges, lay, frame_vec)) == want, name
+    assert values(PreparedHubSplit(lay, 4)(frame_vec)) == want
     assert lay.flipped.select("src", "dst").unionByName(lay.sparse).exceptAll(g.edges).isEmpty()
     worst = lay.sparse.groupBy("dst").count().agg(F.max("count")).first()[0] or 0
     assert worst <= lay.hubs.agg(F.min("deg")).first()[0]
