@@ -33,7 +33,7 @@ FREQUENT = 150_000
 WARM_DOCS = 400
 NOISE, BATCH = 32, 8192
 END = b""
-_FLUSH = 400_000
+_FLUSH = 250_000
 _BLOCKS = 64
 
 
@@ -80,7 +80,7 @@ class _Symbols(dict):
         self.own, self.first_class = own, len(own)
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
+        if len(self) > 300_000:
             self.clear()
             self.update(self.own)
         self[word] = value = self.first_class + word_class(word)
