@@ -222,7 +222,8 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, k: int = GRAM, group_limit
     """docs: doc_id, text_hash, text. Spans of bytes (doc_id, text_hash, s, e), e exclusive, that repeated strings cover."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     all_anchors = docs.select("doc_id", "text_hash", "text").mapInArrow(_contexts(span, k), f"doc_id {kind}, text_hash long, h long, c binary, place long, first long, last long")
-    shared = all_anchors.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h")
+    # written first: above an exchange of its own, the join with a very frequent anchor can be split by the adaptive skew join
+    shared = cut(all_anchors.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h"))
     found = cut(all_anchors.join(shared, "h", "left_semi"))
     by_context = cut(found.groupBy("h", "c").agg(F.count(F.lit(1)).alias("n"), F.min_by(F.struct("doc_id", "text_hash", "place", "first", "last"), F.struct("doc_id", "text_hash", "first")).alias("x")))
     mixed = by_context.groupBy("h").agg(F.count(F.lit(1)).alias("contexts"), F.min("n").alias("least")).filter("contexts > 1 and least = 1").select("h", (F.col("contexts") > group_limit).alias("hot"))
