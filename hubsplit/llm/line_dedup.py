@@ -9,6 +9,10 @@ Lines are what stands between '\n'; a chunk's text is its lines joined by '\n',
 Defined results: null text is empty, one empty line; runs of empty lines are lines like others; a document that repeats a
 chunk keeps its first one; rows with one doc_id and one text are the same document and share their fate; a
 null doc_id comes last; an empty table gives an empty result; other columns are ignored.
+
+``drop_runs`` uses no boundaries: every two neighbouring lines, and every line of more than ``LONG_WORDS`` words (runs of
+characters other than space and tab), are a unit; all lines of a unit that stood at an earlier place go. So a repeated run of two lines or more goes whatever
+stands around it, and overlapping units carry the removal to the run's ends. Every different line stays at its first place.
 """
 
 from __future__ import annotations
@@ -21,6 +25,7 @@ from .common import let, table
 REACH = 3
 DIVISOR = 4
 LEAST_LINES = 2
+LONG_WORDS = 50
 
 
 def _line_hash(line: Column) -> Column:
@@ -90,6 +95,48 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_lines", "n_lines_kept", "n_chunks_removed", "n_chars", F.length("kept").cast("long").alias("n_chars_kept"), F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def drop_runs(docs: DataFrame, long_words: int = LONG_WORDS) -> DataFrame:
+    """One row per document as from dedup_lines, with n_lines_removed: lines of units of two lines, or of one long line, that stood before."""
+    text = F.coalesce("text", F.lit(""))
+    keyed = docs.select("doc_id", F.xxhash64(text).alias("text_hash"), text.alias("text"))
+    place = F.struct(F.col("doc_id").isNull().alias("absent"), F.col("doc_id").alias("d"), F.col("text_hash").alias("t"), F.col("first").alias("f"), F.col("n").alias("n"))
+
+    def body(lines: Column, first: Column, n: Column) -> Column:
+        return F.when(n == 1, F.get(lines, first)).otherwise(F.concat_ws("\n", F.get(lines, first), F.get(lines, first + 1)))
+
+    def units(lines: Column) -> Column:
+        pairs = F.transform(F.slice(lines, 2, F.size(lines)), lambda x, i: F.struct(i.alias("first"), F.lit(2).alias("n"), F.unhex(F.md5(F.concat_ws("\n", F.get(lines, i), x))).alias("digest")))
+        long = F.transform(lines, lambda x, i: F.struct(i.alias("first"), F.lit(1).alias("n"), F.when((F.length(x) > 2 * long_words) & (F.regexp_count(x, F.lit("[^ \t]+")) > long_words), F.unhex(F.md5(x))).alias("digest")))
+        return F.concat(pairs, F.filter(long, lambda u: u["digest"].isNotNull()))
+
+    # Digests travel first, as in dedup_lines; only units whose digest occurs again are cut out for the comparison of bytes.
+    digests = keyed.select("doc_id", "text_hash", F.explode_outer(let(F.split("text", "\n"), units)).alias("u")).filter("u is not null").select("doc_id", "text_hash", "u.*")
+    shared = digests.groupBy("digest").agg(F.count(F.lit(1)).alias("times"), F.min(place).alias("home")).filter("times > 1")
+    again = digests.join(shared.select("digest", "home"), "digest").select("doc_id", "text_hash", "first", "n", (place == F.col("home")).alias("at_home"))
+    again = again.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "n", "at_home")).alias("marks")).select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), "marks")
+    marked = keyed.join(again, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t"))).dropDuplicates(["doc_id", "text_hash"])
+
+    def bodies(at_home: bool) -> DataFrame:
+        wanted = F.filter("marks", lambda m: m["at_home"] == at_home)
+        found = let(F.split("text", "\n"), lambda lines: F.transform(wanted, lambda m: F.struct(m["first"].alias("first"), m["n"].alias("n"), body(lines, m["first"], m["n"]).alias("body"))))
+        rows = marked.filter(F.exists("marks", lambda m: m["at_home"] == at_home)).select("doc_id", "text_hash", F.explode_outer(found).alias("u"))
+        return rows.select("doc_id", "text_hash", "u.*", F.unhex(F.md5("u.body")).alias("digest"))
+
+    homes = bodies(True).select("digest", F.col("body").alias("home_body"))
+    gone = bodies(False).join(homes, "digest").filter("body = home_body")
+    gone = gone.groupBy("doc_id", "text_hash").agg(F.flatten(F.collect_set(F.when(F.col("n") == 1, F.array("first")).otherwise(F.array(F.col("first"), F.col("first") + 1)))).alias("gone"))
+    gone = gone.select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), F.array_distinct("gone").alias("gone"))
+    out = keyed.join(gone, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t")), "left")
+    kept = let(F.split("text", "\n"), lambda lines: F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("gone")), lambda i: F.get(lines, i)), "\n"))
+    out = out.select("doc_id", F.size(F.split("text", "\n")).cast("long").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_lines_removed"), F.length("text").cast("long").alias("n_chars"), F.when(F.col("gone").isNull(), F.col("text")).otherwise(kept).alias("kept"))
+    return out.withColumn("n_lines_kept", F.col("n_lines") - F.col("n_lines_removed"))
+
+
+def op3_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = drop_runs(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return found.select("doc_id", "n_lines", "n_lines_kept", "n_lines_removed", "n_chars", F.length("kept").cast("long").alias("n_chars_kept"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 SQL = r"""
 WITH l AS (
   SELECT doc_id, i, x, CAST('0x' || substr(md5(x), 1, 6) AS BIGINT) AS h, n_lines, n_chars
@@ -108,3 +155,24 @@ WITH l AS (
 SELECT DISTINCT s.doc_id, CAST(n_lines AS BIGINT) AS n_lines, CAST(n_lines_kept AS BIGINT) AS n_lines_kept, n_chunks_removed, CAST(n_chars AS BIGINT) AS n_chars, CAST(length(kept) AS BIGINT) AS n_chars_kept, sha256(kept) AS kept_sha256
 FROM s JOIN l ON s.doc_id = l.doc_id
 """
+
+RUNS_SQL = r"""
+WITH d AS (
+  SELECT DISTINCT doc_id, coalesce(text, '') AS text FROM documents
+), l AS (
+  SELECT doc_id, text, unnest(string_split(text, chr(10))) AS x, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM d
+), u AS (
+  SELECT doc_id, text, i, 2 AS n, x || chr(10) || lead(x) OVER (PARTITION BY doc_id, text ORDER BY i) AS body FROM l
+  UNION ALL
+  SELECT doc_id, text, i, 1, x FROM l WHERE length(x) > 100 AND len(regexp_extract_all(x, '[^ \t]+')) > 50
+), r AS (
+  SELECT doc_id, text, i, n, row_number() OVER (PARTITION BY n, body ORDER BY doc_id NULLS LAST, i) > 1 AS gone FROM u WHERE body IS NOT NULL
+), g AS (
+  SELECT DISTINCT doc_id, text, unnest(range(i, i + n)) AS i FROM r WHERE gone
+)
+SELECT l.doc_id, count(*) AS n_lines, count(*) - count(g.i) AS n_lines_kept, count(g.i) AS n_lines_removed, CAST(length(l.text) AS BIGINT) AS n_chars,
+       CAST(length(coalesce(string_agg(x, chr(10) ORDER BY l.i) FILTER (g.i IS NULL), '')) AS BIGINT) AS n_chars_kept,
+       sha256(coalesce(string_agg(x, chr(10) ORDER BY l.i) FILTER (g.i IS NULL), '')) AS kept_sha256
+FROM l LEFT JOIN g ON l.doc_id IS NOT DISTINCT FROM g.doc_id AND l.text = g.text AND l.i = g.i
+GROUP BY l.doc_id, l.text
+"""

@@ -15,6 +15,7 @@ _QUERIES = {
         packing.op1_packing,
         near_dedup.op2_simhash_near_dedup,
         line_dedup.op3_line_dedup,
+        line_dedup.op3_line_runs,
         suffix_dedup.op4_suffix_array_dedup,
         token_counts.op5_token_counts,
         toxicity.op6_toxicity,
@@ -27,6 +28,7 @@ _QUERIES = {
 
 SQL = {
     "op3_line_dedup": line_dedup.SQL,
+    "op3_line_runs": line_dedup.RUNS_SQL,
     "op7_benchmark_decontamination": decontamination.SQL,
     "op10_exact_dedup": exact_dedup.SQL,
 }

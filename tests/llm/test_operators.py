@@ -202,6 +202,41 @@ def test_line_dedup(spark):
     assert all(got[i]["kept"] == (texts[i] or "") for i in (3, 4, 5))
 
 
+def test_line_runs_go_in_any_surroundings(spark):
+    rng = random.Random(9)
+    runs = [[words_text(rng, 12) for _ in range(n)] for n in (2, 3, 4, 5, 6)] + [[words_text(rng, 60)]]
+    own = lambda n: [words_text(rng, 9) for _ in range(n)]
+    texts, planted, lone = [], 0, words_text(rng, 9)
+    for run in runs:
+        texts.append("\n".join(own(3) + run + own(2)))
+    for before, after in ((0, 1), (1, 0), (2, 5), (4, 3)):
+        for run in runs:
+            texts.append("\n".join(own(before) + run + [lone] * (after == 5) + own(after)))
+            planted += len(run)
+    texts += [None, "", "a\na\na", "x\n\n\ny", "x\n\n\nz"]
+    rows = line_dedup.drop_runs(docs(spark, texts)).collect()
+    got = {r["doc_id"]: r for r in rows}
+    seen, removed, left = set(), 0, {}
+    for i, text in enumerate(texts):
+        lines = (text or "").split("\n")
+        gone = set()
+        for at in range(len(lines)):
+            for n in (1, 2):
+                unit = tuple(lines[at : at + n])
+                if len(unit) == n and (n == 2 or len(unit[0].split()) > 50):
+                    if unit in seen:
+                        gone.update(range(at, at + n))
+                    seen.add(unit)
+        left[i] = "\n".join(x for k, x in enumerate(lines) if k not in gone)
+        removed += len(gone) if i < len(runs) * 5 else 0
+        assert got[i]["kept"] == left[i] and got[i]["n_lines_removed"] == len(gone)
+    assert removed == planted and len(rows) == len(texts)
+    assert {x for t in texts for x in (t or "").split("\n")} == {x for t in left.values() for x in t.split("\n")}  # no line is lost altogether
+    short = {r["doc_id"]: r for r in line_dedup.dedup_lines(docs(spark, texts)).collect()}
+    assert sum(r["n_lines"] - r["n_lines_kept"] for i, r in short.items() if i < len(runs) * 5) < planted  # boundaries that depend on the surroundings miss some
+
+
+
 def luhn(d):
     return sum((2 * int(c) - 9 if int(c) > 4 else 2 * int(c)) if i % 2 else int(c) for i, c in enumerate(reversed(d))) % 10 == 0
 
