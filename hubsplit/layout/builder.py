@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..graph.model import Graph
 from ..plans.lineage import cut
-from .hubs import THRESHOLD, admit_blocks, block_sources, rank_hubs, sized
+from .hubs import THRESHOLD, admit_blocks, admit_whole, block_sources, limit_of, rank_hubs, sized
 
 HUB, FEEDER, FRINGE = 0, 1, 2
 
@@ -56,9 +56,15 @@ class HubSplit:
     facts: dict = field(default_factory=dict)
 
     @classmethod
-    def build(cls, g: Graph, h: int, threshold: float = THRESHOLD, max_blocks: int = 64, admit: bool = True) -> HubSplit:
-        ranks = cut(rank_hubs(g, h * max_blocks))
-        blocks = admit_blocks(block_sources(g, ranks, h, max_blocks), threshold) if admit else max_blocks
+    def build(cls, g: Graph, h: int, threshold: float = THRESHOLD, max_blocks: int | None = None, admit: bool = True) -> HubSplit:
+        """max_blocks None: every vertex with an edge into it is a candidate."""
+        ranks = cut(rank_hubs(g, limit_of(h, max_blocks)))
+        if not admit:
+            blocks = -(-ranks.count() // h) if max_blocks is None else max_blocks
+        elif max_blocks is None:
+            blocks = admit_whole(cut(block_sources(g, ranks, h, None)), threshold)
+        else:
+            blocks = admit_blocks(block_sources(g, ranks, h, max_blocks), threshold)
         hubs = ranks.filter(F.col("hub_rank") < blocks * h)
         key = sized(hubs.select(F.col("id").alias("dst"), "hub_rank"), blocks * h)
         flipped = g.edges.join(key, "dst").select(F.expr(f"hub_rank div {h} + 1").alias("block"), "src", "dst", "hub_rank")

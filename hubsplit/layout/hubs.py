@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,31 +19,39 @@ def hubs_per_block(buffer_bytes: int = BUFFER_BYTES, value_bytes: int = VALUE_BY
     return max(1, buffer_bytes // value_bytes)
 
 
-def rank_hubs(g: Graph, limit: int, rank_by: str = "in") -> DataFrame:
-    """id, deg, hub_rank of the ``limit`` vertices of highest degree (ties: smaller id). A bounded top-k, no total sort."""
+def rank_hubs(g: Graph, limit: int | None, rank_by: str = "in") -> DataFrame:
+    """id, deg, hub_rank of the ``limit`` vertices of highest degree (ties: smaller id). A bounded top-k, no total sort; None ranks all by a sort in ranges."""
     if rank_by == "in":
         deg = g.edges.groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("deg"))
     else:
         deg = degrees(g).select("id", F.col({"out": "out_deg", "total": "total_deg"}[rank_by]).alias("deg")).filter("deg > 0")
+    if limit is None:
+        from .builder import dense_numbers
+
+        return dense_numbers(deg.withColumn("_d", -F.col("deg")), "hub_rank", "_d", "id").select("id", "deg", "hub_rank")
     top = deg.orderBy(F.desc("deg"), "id").limit(limit)
     return top.select("id", "deg", (F.row_number().over(Window.orderBy(F.desc("deg"), "id")) - 1).cast("long").alias("hub_rank"))
 
 
-def sized(hubs: DataFrame, rows: int) -> DataFrame:
-    return F.broadcast(hubs) if rows <= MAX_BROADCAST_HUBS else hubs
+def sized(hubs: DataFrame, rows: int | None) -> DataFrame:
+    return F.broadcast(hubs) if rows is not None and rows <= MAX_BROADCAST_HUBS else hubs
+
 
+def limit_of(h: int, max_blocks: int | None) -> int | None:
+    return None if max_blocks is None else h * max_blocks
 
-def block_sources(g: Graph, ranks: DataFrame, h: int, max_blocks: int, method: str = "exact") -> DataFrame:
+
+def block_sources(g: Graph, ranks: DataFrame, h: int, max_blocks: int | None, method: str = "exact") -> DataFrame:
     """For each block of h hubs: hv (different sources), edges, min_deg, n_hubs; all blocks in one job."""
-    hub_edges = g.edges.join(sized(ranks.select(F.col("id").alias("dst"), "deg", "hub_rank"), h * max_blocks), "dst")
+    hub_edges = g.edges.join(sized(ranks.select(F.col("id").alias("dst"), "deg", "hub_rank"), limit_of(h, max_blocks)), "dst")
     count = F.approx_count_distinct("src", 0.02) if method == "sketch" else F.count_distinct("src")
     block = F.expr(f"hub_rank div {h} + 1").alias("block")
     return hub_edges.groupBy(block).agg(count.alias("hv"), F.count(F.lit(1)).alias("edges"), F.min("deg").alias("min_deg"), F.count_distinct("hub_rank").alias("n_hubs"))
 
 
-def block_sources_onepass(g: Graph, ranks: DataFrame, h: int, max_blocks: int) -> DataFrame:
+def block_sources_onepass(g: Graph, ranks: DataFrame, h: int, max_blocks: int | None) -> DataFrame:
     """Only sources of the first block are looked at: a lower bound of hv from one pass over their out-edges."""
-    hub = sized(ranks.select(F.col("id").alias("dst"), "hub_rank"), h * max_blocks)
+    hub = sized(ranks.select(F.col("id").alias("dst"), "hub_rank"), limit_of(h, max_blocks))
     first = g.edges.join(hub.filter(F.col("hub_rank") < h), "dst").select("src").distinct()
     near = g.edges.join(hub, "dst").join(first, "src", "left_semi")
     return near.groupBy(F.expr(f"hub_rank div {h} + 1").alias("block")).agg(F.count_distinct("src").alias("hv"))
@@ -59,11 +69,20 @@ def admit_blocks(table: DataFrame, threshold: float = THRESHOLD) -> int:
     return admitted(table, threshold).filter("admitted").count()
 
 
-def admit_blocks_iterative(g: Graph, h: int, threshold: float = THRESHOLD, max_blocks: int = 64) -> int:
+def admit_whole(table: DataFrame, threshold: float = THRESHOLD) -> int:
+    """As admit_blocks, for a table of all blocks: up to the first that fails, without a window over them."""
+    first = table.filter("block = 1").select("hv").first()
+    if first is None:
+        return 0
+    stop = table.filter((F.col("block") > 1) & ~(F.col("hv") > threshold * first["hv"])).agg(F.min("block")).first()[0]
+    return table.count() if stop is None else stop - 1
+
+
+def admit_blocks_iterative(g: Graph, h: int, threshold: float = THRESHOLD, max_blocks: int | None = None) -> int:
     """Block after block, a job each, stopping at the first that fails."""
-    ranks = rank_hubs(g, h * max_blocks).cache()
+    ranks = rank_hubs(g, limit_of(h, max_blocks)).cache()
     first, n = None, 0
-    for block in range(max_blocks):
+    for block in itertools.count() if max_blocks is None else range(max_blocks):
         own = ranks.filter((F.col("hub_rank") >= block * h) & (F.col("hub_rank") < (block + 1) * h))
         hv = g.edges.join(sized(own.select(F.col("id").alias("dst")), h), "dst", "left_semi").select("src").distinct().count()
         first = hv if first is None else first

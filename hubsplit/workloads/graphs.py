@@ -13,31 +13,40 @@ from ..layout import builder, hubs
 from ..layout.builder import HubSplit
 from ..measures import locality
 from ..orderings import simple
+from ..plans.lineage import cut
 from ..queries import REGISTRY, query
 from ..sources import registry
 
 #: Hubs per block and candidate blocks of each graph's workload: the given graphs are far smaller than a cache level.
 HUBS = {"word_next": (256, 8), "conv_next": (256, 8), "doc_word": (256, 32), "page_link": (16, 8), "part_next": (256, 8), "part_supp": (16, 8), "user_next": (16, 12), "cust_part": (256, 8), "hierarchy": (4, 4), "doc_dup": (64, 8)}
 MAIN = ("word_next", "part_next", "page_link")
+#: Before a graph's name: no cap, every vertex with an edge into it is a candidate. Kinds of queries held on these too.
+WHOLE = "whole_"
+WHOLE_KINDS = {"hv_sizes", "block_admission", "layout_stats", "spmv_hubsplit", "hub_rank", "hv_onepass", "admit_iterative", "vertex_classes", "class_counts", "relabel_map", "flipped_rows", "sparse_rows", "sparse_max_indegree", "zero_block", "push_phase", "pull_phase"}
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
-    return Graph.from_edges(registry.edges(spark, sf_dir, name))
+    return Graph.from_edges(registry.edges(spark, sf_dir, name.removeprefix(WHOLE)))
+
+
+def sizes(name: str) -> tuple[int, int | None]:
+    return (HUBS[name.removeprefix(WHOLE)][0], None) if name.startswith(WHOLE) else HUBS[name]
 
 
 def layout_of(g: Graph, name: str) -> HubSplit:
-    h, most = HUBS[name]
+    h, most = sizes(name)
     return HubSplit.build(g, h, max_blocks=most)
 
 
 def base_sql(name: str, threshold: float = 0.5) -> str:
     """CTEs shared by the oracles: e, v, deg, ranks, he, hv, adm, fb, hubs, cls, vec."""
-    h, most = HUBS[name]
-    return f"""WITH e AS ({registry.edges_sql(name)}),
+    h, most = sizes(name)
+    cap = "" if most is None else f" QUALIFY hub_rank < {h * most}"
+    return f"""WITH e AS ({registry.edges_sql(name.removeprefix(WHOLE))}),
 v AS (SELECT src AS id FROM e UNION SELECT dst FROM e),
 ind AS (SELECT dst AS id, count(*) AS d FROM e GROUP BY dst),
 outd AS (SELECT src AS id, count(*) AS d FROM e GROUP BY src),
-ranks AS (SELECT id, d AS deg, row_number() OVER (ORDER BY d DESC, id) - 1 AS hub_rank FROM ind QUALIFY hub_rank < {h * most}),
+ranks AS (SELECT id, d AS deg, row_number() OVER (ORDER BY d DESC, id) - 1 AS hub_rank FROM ind{cap}),
 he AS (SELECT hub_rank // {h} + 1 AS block, src, dst, hub_rank, deg FROM e JOIN ranks ON dst = id),
 hv AS (SELECT block, count(DISTINCT src) AS hv, count(*) AS edges, min(deg) AS min_deg, count(DISTINCT hub_rank) AS n_hubs FROM he GROUP BY block),
 adm AS (SELECT *, bool_and(block = 1 OR hv > {threshold} * hv1) OVER (ORDER BY block) AS admitted FROM (SELECT *, first_value(hv) OVER (ORDER BY block) AS hv1 FROM hv)),
@@ -63,44 +72,57 @@ def _pagerank_sql(name: str, k: int) -> str:
     return base_sql(name) + steps + f" SELECT id, rank FROM r{k}"
 
 
+def _admission(g: Graph, h: int, most: int | None) -> DataFrame:
+    table = hubs.block_sources(g, hubs.rank_hubs(g, hubs.limit_of(h, most)), h, most)
+    if most is not None:
+        return hubs.admitted(table).select("block", "hv", "admitted")
+    table = cut(table)
+    return table.select("block", "hv", (F.col("block") <= hubs.admit_whole(table)).alias("admitted"))
+
+
 SPMV = "SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN vec ON src = vec.id GROUP BY dst"
 
 
 def _register(name: str) -> None:
-    h, most = HUBS[name]
+    h, most = sizes(name)
+    limit = hubs.limit_of(h, most)
     sql = base_sql(name)
     open_ = lambda spark, sf: graph(spark, sf, name)
 
     def add(kind: str, tail: str | None, f) -> None:
-        query(f"{kind}_{name}", None if tail is None else sql + tail)(f)
+        if kind in WHOLE_KINDS or not name.startswith(WHOLE):
+            query(f"{kind}_{name}", None if tail is None else sql + tail)(f)
 
     add("edges", "SELECT src, dst FROM e", lambda s, d: open_(s, d).edges)
     add("degrees", "SELECT v.id, CAST(coalesce(ind.d, 0) AS BIGINT) AS in_deg, CAST(coalesce(outd.d, 0) AS BIGINT) AS out_deg, CAST(coalesce(ind.d, 0) + coalesce(outd.d, 0) AS BIGINT) AS total_deg FROM v LEFT JOIN ind USING (id) LEFT JOIN outd USING (id)", lambda s, d: model.degrees(open_(s, d)))
     add("skew_summary", "SELECT count(*) AS v, (SELECT count(*) FROM e) AS e, CAST(max(ind.d) AS BIGINT) AS max_in, CAST(max(outd.d) AS BIGINT) AS max_out, count(*) FILTER (ind.d IS NULL) AS no_in, count(*) FILTER (outd.d IS NULL) AS no_out FROM v LEFT JOIN ind USING (id) LEFT JOIN outd USING (id)", lambda s, d: model.skew_summary(open_(s, d)))
-    add("hv_sizes", "SELECT * FROM hv", lambda s, d: hubs.block_sources(g := open_(s, d), hubs.rank_hubs(g, h * most), h, most))
-    add("block_admission", "SELECT block, hv, admitted FROM adm", lambda s, d: hubs.admitted(hubs.block_sources(g := open_(s, d), hubs.rank_hubs(g, h * most), h, most)).select("block", "hv", "admitted"))
+    add("hv_sizes", "SELECT * FROM hv", lambda s, d: hubs.block_sources(g := open_(s, d), hubs.rank_hubs(g, limit), h, most))
+    add("block_admission", "SELECT block, hv, admitted FROM adm", lambda s, d: _admission(open_(s, d), h, most))
     add("layout_stats", "SELECT (SELECT n FROM fb) AS n_blocks, (SELECT count(*) FROM e) AS e, (SELECT count(*) FROM fl) AS flipped_edges, (SELECT count(*) FROM hubs) AS n_hubs, (SELECT min(deg) FROM hubs) AS min_hub_deg, count(*) AS v, count(*) FILTER (cls = 1) AS feeders, count(*) FILTER (cls = 2) AS fringe, coalesce((SELECT max(c) FROM (SELECT count(*) AS c FROM sp GROUP BY dst)), 0) AS sparse_max_in FROM cls", lambda s, d: builder.layout_stats(g := open_(s, d), layout_of(g, name)))
     add("spmv_hubsplit", SPMV, lambda s, d: ENGINES["hubsplit"]((g := open_(s, d)).edges, layout_of(g, name), _vec(g)))
 
 
 for _name in registry.GRAPHS:
     _register(_name)
+    _register(WHOLE + _name)
 
 REGISTRY["spmv_hubsplit"] = REGISTRY["spmv_hubsplit_word_next"]
 
 
 def _detail(name: str) -> None:
-    h, most = HUBS[name]
+    h, most = sizes(name)
+    limit = hubs.limit_of(h, most)
     sql = base_sql(name)
     open_ = lambda spark, sf: graph(spark, sf, name)
 
     def add(kind: str, tail: str | None, f) -> None:
-        query(f"{kind}_{name}", None if tail is None else sql + tail)(f)
+        if kind in WHOLE_KINDS or not name.startswith(WHOLE):
+            query(f"{kind}_{name}", None if tail is None else sql + tail)(f)
 
     add("degree_hist", "SELECT CAST(CASE WHEN coalesce(d, 0) > 0 THEN floor(log2(d)) ELSE -1 END AS BIGINT) AS bucket, count(*) AS n_vertices, CAST(sum(coalesce(d, 0)) AS BIGINT) AS n_edges FROM v LEFT JOIN ind USING (id) GROUP BY 1", lambda s, d: model.degree_histogram(open_(s, d)))
-    add("hub_rank", "SELECT * FROM ranks", lambda s, d: hubs.rank_hubs(open_(s, d), h * most))
-    add("hv_onepass", f"SELECT block, count(DISTINCT src) AS hv FROM he WHERE src IN (SELECT src FROM he WHERE hub_rank < {h}) GROUP BY block", lambda s, d: hubs.block_sources_onepass(g := open_(s, d), hubs.rank_hubs(g, h * most), h, most))
-    add("hv_sketch", None, lambda s, d: hubs.block_sources(g := open_(s, d), hubs.rank_hubs(g, h * most), h, most, "sketch"))
+    add("hub_rank", "SELECT * FROM ranks", lambda s, d: hubs.rank_hubs(open_(s, d), limit))
+    add("hv_onepass", f"SELECT block, count(DISTINCT src) AS hv FROM he WHERE src IN (SELECT src FROM he WHERE hub_rank < {h}) GROUP BY block", lambda s, d: hubs.block_sources_onepass(g := open_(s, d), hubs.rank_hubs(g, limit), h, most))
+    add("hv_sketch", None, lambda s, d: hubs.block_sources(g := open_(s, d), hubs.rank_hubs(g, limit), h, most, "sketch"))
     add("admit_iterative", "SELECT n AS n_blocks FROM fb", lambda s, d: s.range(1).select(F.lit(hubs.admit_blocks_iterative(open_(s, d), h, max_blocks=most)).cast("long").alias("n_blocks")))
     add("vertex_classes", "SELECT id, cls, coalesce(hub_rank, -1) AS hub_rank FROM cls", lambda s, d: builder.classify(g := open_(s, d), (lay := layout_of(g, name)).hubs, lay.h * lay.blocks).fillna(-1, ["hub_rank"]))
     add("class_counts", "SELECT cls, count(*) AS n FROM cls GROUP BY cls", lambda s, d: builder.classify(g := open_(s, d), (lay := layout_of(g, name)).hubs, lay.h * lay.blocks).groupBy("cls").agg(F.count(F.lit(1)).alias("n")))
@@ -115,7 +137,7 @@ def _detail(name: str) -> None:
         if engine != "hubsplit":
             add(f"spmv_{engine}", SPMV, lambda s, d, engine=engine: ENGINES[engine]((g := open_(s, d)).edges, None, _vec(g)))
     add("spmv_power3", ", p1 AS (SELECT dst AS id, CAST(count(*) AS BIGINT) AS val FROM e GROUP BY dst), p2 AS (SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN p1 ON src = id GROUP BY dst), p3 AS (SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN p2 ON src = id GROUP BY dst) SELECT * FROM p3", lambda s, d: _power(open_(s, d), name))
-    for engine in ("hubsplit", "pull_naive", "pull_routed", "push_atomic", "segmented"):
+    for engine in ("hubsplit", "pull_naive", "pull_routed", "push_atomic", "segmented") if not name.startswith(WHOLE) else ():
         query(f"pagerank_fixed_{engine}_{name}", _pagerank_sql(name, 3))(lambda s, d, engine=engine: _pagerank(open_(s, d), name, engine))
     add("hits_fixed", ", a1 AS (SELECT dst AS id, count(*) AS x FROM e GROUP BY dst), h1 AS (SELECT src AS id, sum(x) AS x FROM e JOIN a1 ON dst = id GROUP BY src), a2 AS (SELECT dst AS id, sum(x) AS x FROM e JOIN h1 ON src = id GROUP BY dst), h2 AS (SELECT src AS id, sum(x) AS x FROM e JOIN a2 ON dst = id GROUP BY src) SELECT v.id, CAST(coalesce(h2.x, 0) AS BIGINT) AS hub, CAST(coalesce(a2.x, 0) AS BIGINT) AS authority FROM v LEFT JOIN h2 USING (id) LEFT JOIN a2 USING (id)", lambda s, d: iterative.hits_fixed(open_(s, d)))
     step = "SELECT dst AS id, min(label) AS label FROM (SELECT dst, label, rank() OVER (PARTITION BY dst ORDER BY count(*) DESC) AS r FROM u JOIN {0} ON u.src = {0}.id GROUP BY dst, label) WHERE r = 1 GROUP BY dst"
@@ -149,6 +171,7 @@ def _pagerank(g: Graph, name: str, engine: str, iterations: int = 3) -> DataFram
 
 for _name in MAIN:
     _detail(_name)
+    _detail(WHOLE + _name)
 
 
 _COMPONENTS = """
@@ -225,14 +248,15 @@ query("cache_lru2_pull", _PULL + _LRU2 + _SUM)(lambda s, d: _summed(locality.lru
 query("cache_lru2_push", _PUSH.format("fl") + _LRU2 + _SUM)(lambda s, d: _summed(locality.lru2(locality.push_trace(layout_of(graph(s, d, _NUM), _NUM).flipped))))
 for _cap in (64, 1024):
     query(f"cache_lru_pull_{_cap}")(lambda s, d, n=_cap: locality.simulate_lru(locality.pull_trace(graph(s, d, _NUM).edges), n))
-for _p in (8, 64):
+for _p, _of in ((8, _NUM), (64, _NUM), (8, WHOLE + _NUM), (64, WHOLE + _NUM)):
     query(
-        f"direction_costs_p{_p}",
-        base_sql(_NUM) + f", g AS (SELECT 'hub' AS grp, src, dst FROM fl UNION ALL SELECT 'sparse', src, dst FROM sp), c AS (SELECT grp, count(*) AS edges, count(DISTINCT src) AS n_src, count(DISTINCT dst) AS n_dst, count(DISTINCT (src, dst % {_p})) AS r_src, count(DISTINCT (dst, src % {_p})) AS r_dst FROM g GROUP BY grp) SELECT *, CASE WHEN r_dst < r_src THEN 'push' ELSE 'pull' END AS choice FROM c",
-    )(lambda s, d, p=_p: direction_costs(layout_of(graph(s, d, _NUM), _NUM), lambda c, n: F.pmod(F.col(c), F.lit(n)), p))
-query("shuffle_model_part_next", base_sql(_NUM) + ", g AS (SELECT 'hub' AS grp, src, dst FROM fl UNION ALL SELECT 'sparse', src, dst FROM sp), c AS (SELECT grp, count(*) AS edges, count(DISTINCT (src, dst % 8)) AS r_src, count(DISTINCT (dst, src % 8)) AS r_dst FROM g GROUP BY grp) SELECT CAST(sum(CASE WHEN grp = 'hub' THEN r_dst ELSE r_src END) AS BIGINT) AS hubsplit_rows, CAST(sum(r_src) AS BIGINT) AS pull_rows_bound, CAST(sum(r_dst) AS BIGINT) AS push_rows_bound, CAST(sum(edges) AS BIGINT) AS atomic_rows FROM c")(
-    lambda s, d: locality.shuffle_model(layout_of(graph(s, d, _NUM), _NUM))
-)
+        f"direction_costs_{_of.removesuffix(_NUM)}p{_p}",
+        base_sql(_of) + f", g AS (SELECT 'hub' AS grp, src, dst FROM fl UNION ALL SELECT 'sparse', src, dst FROM sp), c AS (SELECT grp, count(*) AS edges, count(DISTINCT src) AS n_src, count(DISTINCT dst) AS n_dst, count(DISTINCT (src, dst % {_p})) AS r_src, count(DISTINCT (dst, src % {_p})) AS r_dst FROM g GROUP BY grp) SELECT *, CASE WHEN r_dst < r_src THEN 'push' ELSE 'pull' END AS choice FROM c",
+    )(lambda s, d, p=_p, of=_of: direction_costs(layout_of(graph(s, d, of), of), lambda c, n: F.pmod(F.col(c), F.lit(n)), p))
+for _of in (_NUM, WHOLE + _NUM):
+    query(f"shuffle_model_{_of}", base_sql(_of) + ", g AS (SELECT 'hub' AS grp, src, dst FROM fl UNION ALL SELECT 'sparse', src, dst FROM sp), c AS (SELECT grp, count(*) AS edges, count(DISTINCT (src, dst % 8)) AS r_src, count(DISTINCT (dst, src % 8)) AS r_dst FROM g GROUP BY grp) SELECT CAST(sum(CASE WHEN grp = 'hub' THEN r_dst ELSE r_src END) AS BIGINT) AS hubsplit_rows, CAST(sum(r_src) AS BIGINT) AS pull_rows_bound, CAST(sum(r_dst) AS BIGINT) AS push_rows_bound, CAST(sum(edges) AS BIGINT) AS atomic_rows FROM c")(
+        lambda s, d, of=_of: locality.shuffle_model(layout_of(graph(s, d, of), of))
+    )
 
 
 @query("topology_bytes", base_sql("word_next") + ", x AS (SELECT count(*) AS v, count(*) FILTER (cls < 2) AS f, (SELECT count(*) FROM e) AS e, (SELECT n FROM fb) AS n FROM cls) SELECT 8 * (v + 1) + 4 * e AS plain_bytes, 8 * (v + 1) + 4 * e + 8 * (f + 1) * n AS split_bytes FROM x")

@@ -49,6 +49,19 @@ def test_example_layout(example):
     assert labels == {3: 1, 7: 2, 2: 3, 5: 4, 6: 5, 8: 6, 1: 7, 4: 8}
 
 
+def test_admission_without_cap(spark):
+    """100 hubs of in-degree 3 and one vertex of in-degree 1: the rule goes on past any fixed number of blocks."""
+    edges = [(1000 * k + j, k) for k in range(1, 101) for j in range(1, 4)] + [(5, 200)]
+    g = Graph.from_edges(spark.createDataFrame(edges, "src long, dst long"))
+    lay = HubSplit.build(g, 1)
+    assert (lay.blocks, lay.flipped.count(), lay.sparse.count(), lay.hubs.count()) == (100, 300, 1, 100)
+    assert hubs.admit_blocks_iterative(g, 1) == 100 and HubSplit.build(g, 1, max_blocks=8).blocks == 8
+    whole = hubs.rank_hubs(g, None)
+    assert sorted(whole.collect()) == sorted(hubs.rank_hubs(g, 1000).collect())
+    assert hubs.admit_whole(hubs.block_sources(g, whole, 4, None)) == 25  # the last block has one source
+    assert HubSplit.build(g, 1, admit=False).blocks == 101
+
+
 def test_example_values(example):
     lay = HubSplit.build(example, 2, max_blocks=2)
     once = values(ENGINES["hubsplit"](example.edges, lay, ones(example)))
