@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -74,12 +76,12 @@ def label_propagation(g: Graph, iterations: int = 2) -> DataFrame:
     return labels
 
 
-def bfs_levels(g: Graph, source, max_levels: int = 64) -> DataFrame:
+def bfs_levels(g: Graph, source) -> DataFrame:
     """(id, level): least number of edges from the source; a frontier at a time."""
     kind = g.edges.schema["src"].dataType
     seen = cut(g.edges.sparkSession.createDataFrame([(source,)], ["id"]).select(F.col("id").cast(kind), F.lit(0).cast("long").alias("level")))
     frontier = seen
-    for level in range(1, max_levels + 1):
+    for level in itertools.count(1):
         new = g.edges.join(frontier.select(F.col("id").alias("src")), "src").select(F.col("dst").alias("id")).distinct()
         frontier = cut(new.join(seen, "id", "left_anti").withColumn("level", F.lit(level).cast("long")))
         if frontier.isEmpty():
@@ -88,25 +90,26 @@ def bfs_levels(g: Graph, source, max_levels: int = 64) -> DataFrame:
     return seen
 
 
-def sssp(weighted: DataFrame, source, max_rounds: int = 64) -> DataFrame:
-    """(id, dist) over edges (src, dst, w): relaxation of the vertices that changed."""
+def sssp(weighted: DataFrame, source) -> DataFrame:
+    """(id, dist) over edges (src, dst, w): relaxation of the vertices that changed, until none does; weights below 0 are refused."""
+    if not weighted.filter("w < 0").isEmpty():
+        raise ValueError("weights below 0")
     kind = weighted.schema["src"].dataType
     best = cut(weighted.sparkSession.createDataFrame([(source,)], ["id"]).select(F.col("id").cast(kind), F.lit(0).cast("long").alias("dist")))
     changed = best
-    for _ in range(max_rounds):
+    while True:
         offers = weighted.join(changed.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.min(F.col("dist") + F.col("w")).alias("offer"))
         changed = cut(offers.join(best, "id", "left").filter("dist is null or offer < dist").select("id", F.col("offer").alias("dist")))
         if changed.isEmpty():
             return best
         best = cut(best.unionByName(changed).groupBy("id").agg(F.min("dist").alias("dist")))
-    return best
 
 
-def components(g: Graph, max_rounds: int = 60) -> DataFrame:
+def components(g: Graph) -> DataFrame:
     """(id, component): smallest id of the weakly connected component, by rounds of star contraction."""
     edges = cut(g.edges.filter("src <> dst").select(F.greatest("src", "dst").alias("u"), F.least("src", "dst").alias("v")).distinct())
     before = None
-    for _ in range(max_rounds):
+    while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()

@@ -63,14 +63,14 @@ def recurrent(engine, vertices: DataFrame, state: DataFrame, steps: int, bias: i
     return state
 
 
-def bfs_two_ways(g: Graph, source, alpha: int = 8, max_levels: int = 64) -> DataFrame:
+def bfs_two_ways(g: Graph, source, alpha: int = 8) -> DataFrame:
     """(id, level): from a small frontier along its out-edges; beyond E / alpha frontier edges, unseen vertices look for a parent."""
     kind = g.edges.schema["src"].dataType
     total = g.edges.count()
     out = cut(g.edges.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("d")))
     seen = cut(g.edges.sparkSession.createDataFrame([(source,)], ["id"]).select(F.col("id").cast(kind), F.lit(0).cast("long").alias("level")))
     frontier = seen
-    for level in range(1, max_levels + 1):
+    for level in itertools.count(1):
         ahead = frontier.join(out, "id").agg(F.coalesce(F.sum("d"), F.lit(0))).first()[0]
         keys = frontier.select(F.col("id").alias("src"))
         if ahead * alpha > total:

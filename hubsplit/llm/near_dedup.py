@@ -180,10 +180,27 @@ def near_groups(docs: DataFrame, max_bits: int = MAX_BITS, pivots: int = PIVOTS,
     return rows.join(placed.join(named, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
-    """The document of smallest id of each group stays (groups without any id stay whole)."""
-    stay = near_groups(docs, **options).filter("doc_id <=> component_id").select(F.col("doc_id").alias("_stay")).distinct()
-    return docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_stay")), "left_semi").select(*docs.columns)
+def drop_near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS, pivots: int = PIVOTS, bucket_limit: int = BUCKET_LIMIT) -> DataFrame:
+    """One document of each group stays: of smallest (doc_id, null last; text hash; fingerprint).
+
+    Rows are matched back by id and text hash; only if rows tie in both is one of them picked with an extra pass.
+    """
+    text_hash = F.unhex(F.md5(F.coalesce("text", F.lit(""))))
+    rows = cut(docs.select("doc_id", text_hash.alias("hash"), simhash("text").alias("fp")))
+    key = F.struct(F.col("doc_id").isNull().alias("absent"), F.col("doc_id").alias("doc_id"), F.col("hash").alias("hash"), F.col("fp").alias("fp"))
+    prints = cut(rows.groupBy("fp").agg(F.min(key).alias("best")))
+    roots = connected_components(fingerprint_links(prints.select("fp"), max_bits, pivots, bucket_limit))
+    placed = prints.join(roots, prints.fp == roots.node, "left").select("best", F.coalesce("root", "fp").alias("root"))
+    best = placed.groupBy("root").agg(F.min("best").alias("b"))
+    stay = cut(best.select(F.col("b.doc_id").alias("_id"), F.col("b.hash").alias("_hash")).distinct())
+    same = F.col("doc_id").eqNullSafe(F.col("_id"))
+    tied = cut(rows.join(stay, same & (F.col("hash") == F.col("_hash")), "left_semi").groupBy("doc_id", "hash").count().filter("count > 1").select(F.col("doc_id").alias("_id"), F.col("hash").alias("_hash")))
+    marked = docs.withColumn("_h", text_hash)
+    on = same & (F.col("_h") == F.col("_hash"))
+    kept = marked.join(stay, on, "left_semi")
+    if not tied.isEmpty():
+        kept = kept.join(tied, on, "left_anti").unionByName(kept.join(tied, on, "left_semi").dropDuplicates(["doc_id", "_h"]))
+    return kept.select(*docs.columns)
 
 
 def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

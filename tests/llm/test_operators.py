@@ -191,6 +191,15 @@ def test_decontamination(spark):
     assert none.filter("n_hit > 0").isEmpty()
 
 
+def test_near_drop_leaves_one_of_a_group(spark):
+    rng = random.Random(12)
+    body = [words_text(rng, 200) for _ in range(4)]
+    texts = [body[0]] * 3 + [body[1]] * 2 + [body[2], body[2] + " ", body[3]]
+    ids = [None, None, 4, None, None, 7, 7, None]
+    left = near_dedup.drop_near_duplicates(docs(spark, texts, ids)).collect()
+    assert sorted((r["doc_id"] or -1, r["text"].strip()) for r in left) == sorted([(4, body[0]), (-1, body[1]), (7, body[2]), (-1, body[3])])
+
+
 def test_line_dedup(spark):
     rng = random.Random(6)
     lines = [words_text(rng, 5) for _ in range(30)]

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from hubsplit.algos import iterative
 from hubsplit.graph.model import Graph, degrees
+from hubsplit.kernel import variants
 from hubsplit.kernel.engines import ENGINES, PreparedHubSplit
 from hubsplit.layout import builder, hubs
 from hubsplit.layout.builder import HubSplit
@@ -49,6 +50,13 @@ def test_example_layout(example):
     assert labels == {3: 1, 7: 2, 2: 3, 5: 4, 6: 5, 8: 6, 1: 7, 4: 8}
 
 
+def test_long_chain_is_walked_to_its_end(spark):
+    chain = Graph.from_edges(spark.createDataFrame([(i, i + 1) for i in range(67)], "src long, dst long"))
+    want = {i: i for i in range(68)}
+    assert values(iterative.bfs_levels(chain, 0)) == values(variants.bfs_two_ways(chain, 0)) == want
+    assert values(iterative.sssp(chain.edges.withColumn("w", F.lit(1)), 0)) == want
+
+
 def test_admission_without_cap(spark):
     """100 hubs of in-degree 3 and one vertex of in-degree 1: the rule goes on past any fixed number of blocks."""
     edges = [(1000 * k + j, k) for k in range(1, 101) for j in range(1, 4)] + [(5, 200)]
