@@ -1,14 +1,20 @@
 """Removal of repeated byte strings with column-wise construction over many documents.
 
-Every string of ``span`` bytes names one anchor by its content: the least k-gram hash inside it. Equal strings name equal
-anchors at equal offsets, so strings can only repeat within the group of one anchor hash, and a hash met once
-ends the search. The contexts of a group, aligned at their anchors, form a collection whose suffixes are sorted column by
-column from the right: each round inserts one symbol of every context, updates the order of the suffixes and the
-common prefixes with their neighbours. Only suffixes of the current column are kept, as no others can match; a
-string repeats where the common prefix with a neighbour reaches ``span``. Comparison is by symbols, never by hash alone, but for
-contexts with equal 128-bit hashes: those are collapsed beforehand, with their number.
-A group with over ``group_limit`` different contexts is decided string by string in a shuffle of its own (128-bit hashes).
-The rounds run over sorted rows that each task reads in sequence, some thousand contexts at a time.
+Every string of ``least`` bytes names one anchor by its content: the least k-gram hash inside it. Equal strings name equal
+anchors at equal offsets, so strings that long or longer can only repeat within the group of one anchor hash, and a hash met
+once ends the search. An anchor's context runs from the first string that names it to the end of the last string of
+``span`` bytes. The different contexts of a group, aligned at their anchors, form a collection whose suffixes are sorted column by
+column from the right: each round inserts one symbol of every context, updates the order of the suffixes and their
+common prefixes with their neighbours in it. Only suffixes of the current column are kept, as no others can match. A string
+repeats where the common prefix with a neighbour is as long as it is; nothing is removed but by these common prefixes, or, in groups of over
+``group_limit`` different contexts, by 128-bit names of the strings in a shuffle of their own.
+
+Contexts carry a 128-bit name too. Contexts of one name are taken for equal, travel once and enter the rounds as two rows.
+The rounds run over sorted rows that each task reads in sequence, some thousand contexts at a time. Anchors are found twice, by
+content, as that is cheaper than to store them.
+
+Beside the strings of ``span`` bytes, ``n_repeated`` counts the bytes of repeated passages: strings of over ``words`` words
+(``words`` words with what separates them, and the first byte of the next one) and ``least`` bytes at least.
 
 Defined results: null text is empty; texts below ``span`` bytes lose nothing; repeated rows repeat their text and
 lose all of it that is long enough, as any copy does; documents are told apart by (doc_id, text hash), so a null or repeated
@@ -23,18 +29,22 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import ASCII_SPACE, claim, release, table, written
 
 SPAN = 400
+LEAST = 256
+WORDS = 50
 GRAM = 64
 GROUP_LIMIT = 20_000
 _BLOCK = 1 << 18  # bytes per step through a document
 _PLACE = np.uint64((1 << 20) - 1)
 _PAD = 256
+_NEVER = 1 << 14
 _BASE = 0x9E3779B97F4A7C15  # odd, so it has an inverse modulo 2**64
+_IS_SPACE = np.isin(np.arange(256), np.frombuffer(ASCII_SPACE.encode(), np.uint8))
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -70,114 +80,190 @@ def sliding_min(a: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(data: bytes, span: int = SPAN, k: int = GRAM) -> tuple[np.ndarray, ...]:
-    """(hash, place, first, last): the anchors of all strings of ``span`` bytes, and the run of string starts that name each."""
-    out, w = [], span - k + 1
+def anchors(data: bytes, least: int, k: int) -> tuple[np.ndarray, ...]:
+    """(hash, place, first, last): the anchors of all strings of ``least`` bytes, and the run of string starts that name each."""
+    out, w = [], least - k + 1
     whole = np.frombuffer(data, np.uint8)
-    for at in range(0, max(len(data) - span + 1, 0), _BLOCK):
-        g = gram_hashes(whole[at : at + _BLOCK + span - 1], k)
-        least = sliding_min((g & ~_PLACE) | np.arange(len(g), dtype=np.uint64), w)
-        first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
-        place = (least[first] & _PLACE).astype(np.int64)
-        out.append((g[place].astype(np.int64), place + at, first + at, np.append(first[1:], len(least)) - 1 + at))
+    for at in range(0, max(len(data) - least + 1, 0), _BLOCK):
+        g = gram_hashes(whole[at : at + _BLOCK + least - 1], k)
+        smallest = sliding_min((g & ~_PLACE) | np.arange(len(g), dtype=np.uint64), w)
+        first = np.flatnonzero(np.concatenate([[True], smallest[1:] != smallest[:-1]]))
+        place = (smallest[first] & _PLACE).astype(np.int64)
+        out.append((g[place].astype(np.int64), place + at, first + at, np.append(first[1:], len(smallest)) - 1 + at))
     return tuple(np.concatenate(x) if out else np.empty(0, np.int64) for x in (zip(*out, strict=True) if out else [[]] * 4))
 
 
-def repeated_in_groups(group: np.ndarray, contexts: list[bytes], left: np.ndarray, span: int = SPAN, k: int = GRAM) -> np.ndarray:
-    """matrix[row, j]: does the string that starts j bytes before the row's anchor occur in another row of its group?
+def context_name(before: int, context: bytes) -> bytes:
+    return xxhash.xxh3_128_digest(b"%d " % before + context)
 
-    group: ascending group number of each row; left: bytes of the context before its anchor.
-    """
-    n, reach = len(contexts), span - k
-    symbols = np.full((span + reach, n), _PAD, np.int16)  # a row for each column of the alignment
-    for row, (context, before) in enumerate(zip(contexts, left.tolist(), strict=True)):
-        symbols[reach - before : reach - before + len(context), row] = np.frombuffer(context, np.uint8)
+
+def passage_lengths(context: bytes, starts: int, span: int = SPAN, least: int = LEAST, words: int = WORDS) -> np.ndarray:
+    """For the first ``starts`` places of the context: length of the passage from there, _NEVER where it has below ``least`` bytes, or ``span`` and more, or no end."""
+    data = np.frombuffer(context, np.uint8)
+    space = _IS_SPACE[data]
+    begins = ~space
+    begins[1:] &= space[:-1]
+    at = np.flatnonzero(begins)
+    number = np.cumsum(begins[:starts]) - 1 + words
+    ends = np.append(at, _NEVER)[np.minimum(number, len(at))]
+    length = np.where(space[:starts], _NEVER, ends + 1 - np.arange(starts))
+    return np.where((length < least) | (length >= span) | (ends == _NEVER), _NEVER, length)
+
+
+def common_prefixes(group: np.ndarray, symbols: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Column-wise construction. symbols: a row for each column of the alignment, a place in it for each context; group: ascending
+    group number of each context. Yields, from the last column to the first, (column, order of the suffixes that begin there, longest common
+    prefix of each of them with a neighbour of its group)."""
+    n = symbols.shape[1]
+    group = np.unique(group, return_inverse=True)[1].astype(np.uint16 if n < 1 << 16 else np.int64)
+    inside = group[1:] == group[:-1]
     order = np.arange(n)
     common = np.zeros(n + 1, np.int32)  # with the predecessor in order; the last is a sentinel
-    group = group.astype(np.int64) << 9
-    repeated = np.zeros((n, reach + 1), bool)
-    for column in range(span + reach - 1, -1, -1):
-        key = group[order] | symbols[column, order]
-        move = np.argsort(key, kind="stable")
-        key = key[move]
-        same = np.flatnonzero(key[1:] == key[:-1]) + 1
+    for column in range(symbols.shape[0] - 1, -1, -1):
+        symbol = symbols[column][order]
+        by_symbol = np.argsort(symbol, kind="stable")
+        move = by_symbol[np.argsort(group[by_symbol], kind="stable")]
+        symbol = symbol[move]
+        same = np.flatnonzero(inside & (symbol[1:] == symbol[:-1])) + 1
         fresh = np.zeros(n + 1, np.int32)
         if len(same):
             before, now = move[same - 1] + 1, move[same]
-            least = common[now].copy()
+            shortest = common[now].copy()
             far = np.flatnonzero(now > before)
             if len(far):
                 bounds = np.empty(2 * len(far), np.int64)
                 bounds[0::2], bounds[1::2] = before[far], now[far] + 1
-                least[far] = np.minimum.reduceat(common, bounds)[::2]
-            fresh[same] = least + 1
+                shortest[far] = np.minimum.reduceat(common, bounds)[::2]
+            fresh[same] = shortest + 1
         # rows of a group start from nothing in common, so the first column gives 1 where symbols agree
         order, common = order[move], fresh
+        yield column, order, np.maximum(common[:n], common[1:])
+
+
+def repeated_in_groups(group: np.ndarray, contexts: list[bytes], left: np.ndarray, starts: np.ndarray, span: int = SPAN, least: int = LEAST, k: int = GRAM, words: int = WORDS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For each context (a row) and each start in it (a column; ``starts`` of them count): does the string of ``span`` bytes there occur in
+    another row of the group, does the passage there, and the passage's length. left: bytes of the context before its anchor."""
+    n, reach = len(contexts), least - k
+    symbols = np.full((span + reach, n), _PAD, np.uint16)
+    needs = np.full((reach + 1, n), _NEVER, np.int32)
+    length = np.full((n, reach + 1), _NEVER, np.int32)
+    for row, (context, before, m) in enumerate(zip(contexts, left.tolist(), starts.tolist(), strict=True)):
+        offset = reach - before
+        symbols[offset : offset + len(context), row] = np.frombuffer(context, np.uint8)
+        length[row, :m] = passage_lengths(context, m, span, least, words)
+        needs[offset : offset + m, row] = length[row, :m]
+    whole, passage = np.zeros((n, reach + 1), bool), np.zeros((n, reach + 1), bool)
+    size = np.fromiter(map(len, contexts), np.int64, n)
+    for column, order, longest in common_prefixes(group, symbols):
         if column <= reach:
-            hit = common >= span
-            repeated[order[hit[:n] | hit[1:]], reach - column] = True
-    return repeated
+            for found, wanted in ((whole, span), (passage, needs[column][order])):
+                rows = order[longest >= wanted]
+                at = column - reach + left[rows]
+                ok = (at >= 0) & (at < starts[rows])
+                if found is whole:
+                    ok &= at + span <= size[rows]
+                found[rows[ok], at[ok]] = True
+    return whole, passage, length
 
 
-def _contexts(span: int, k: int):
+def _anchor_hashes(least: int, k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("suffix dedup")
+        for whole in batches:
+            for at in range(0, whole.num_rows, 512):
+                found = [anchors(t, least, k)[0] for t in whole.column(0).slice(at, 512).cast(pa.binary()).to_pylist() if t and len(t) >= least]
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found))], ["h"])
+
+    return run
+
+
+def _contexts(span: int, least: int, k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("suffix dedup")
         for whole in batches:
             for at in range(0, whole.num_rows, 512):
                 batch = whole.slice(at, 512)
                 cols: list[list] = [[] for _ in range(7)]
                 for doc_id, text_hash, text in zip(*[c.to_pylist() for c in batch.columns[:2]], batch.column(2).cast(pa.binary()).to_pylist(), strict=True):
-                    if not text or len(text) < span:
+                    if not text or len(text) < least:
                         continue
-                    h, place, first, last = anchors(text, span, k)
+                    h, place, first, last = anchors(text, least, k)
                     n = len(h)
-                    digest = [xxhash.xxh3_128_digest(b"%d " % (p - a) + text[a : b + span]) for p, a, b in zip(place.tolist(), first.tolist(), last.tolist(), strict=True)]
-                    for column, values in zip(cols, ([doc_id] * n, [text_hash] * n, h, digest, place, first, last), strict=True):
+                    names = [context_name(p - a, text[a : b + span]) for p, a, b in zip(place.tolist(), first.tolist(), last.tolist(), strict=True)]
+                    for column, values in zip(cols, ([doc_id] * n, [text_hash] * n, h, names, place, first, last), strict=True):
                         column.append(values)
                 if not cols[0]:
                     continue
                 flat = [pa.array([x for part in c for x in part], t) for c, t in zip(cols[:2], (batch.column(0).type, pa.int64()), strict=True)]
-                flat += [pa.array(np.concatenate(cols[2])), pa.array([x for part in cols[3] for x in part], pa.binary())] + [pa.array(np.concatenate(c)) for c in cols[4:]]
-                yield pa.RecordBatch.from_arrays(flat, ["doc_id", "text_hash", "h", "c", "place", "first", "last"])
+                flat += [pa.array(np.concatenate(cols[2])), pa.array([x for part in cols[3] for x in part], pa.binary())]
+                flat += [pa.array(np.concatenate(cols[5])), pa.array((np.concatenate(cols[4]) - np.concatenate(cols[5])).astype(np.int32)), pa.array((np.concatenate(cols[6]) - np.concatenate(cols[5])).astype(np.int32))]
+                yield pa.RecordBatch.from_arrays(flat, ["doc_id", "text_hash", "h", "c", "first", "before", "more"])
 
     return run
 
 
 def _cut_out(span: int):
-    """Rows (doc_id, text_hash, text, marks) -> a row for each marked context, with its bytes."""
+    """Rows (text, marks) -> a row for each marked context, with its bytes and its name."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("suffix dedup")
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
+            for at in range(0, whole.num_rows, 64):
+                batch = whole.slice(at, 64)
                 rows = []
-                texts = batch.column(2).cast(pa.binary()).to_pylist()
-                for doc_id, text_hash, text, marks in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), texts, batch.column(3).to_pylist(), strict=True):
-                    rows += [(m["h"], m["hot"], doc_id, text_hash, m["place"], m["first"], m["last"], text[m["first"] : m["last"] + span]) for m in marks]
+                for text, marks in zip(batch.column(0).cast(pa.binary()).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    for m in marks:
+                        context = text[m["first"] : m["first"] + m["more"] + span]
+                        rows.append((m["h"], context_name(m["before"], context), m["hot"], m["twin"], m["before"], m["more"], context))
                 if rows:
-                    kinds = (pa.int64(), pa.bool_(), batch.column(0).type, pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], ["h", "hot", "doc_id", "text_hash", "place", "first", "last", "context"])
+                    kinds = (pa.int64(), pa.binary(), pa.bool_(), pa.bool_(), pa.int32(), pa.int32(), pa.binary())
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], ["h", "c", "hot", "twin", "before", "more", "context"])
 
     return run
 
 
-def _decide(span: int, k: int, batch_rows: int = 6000):
-    """Rows sorted by h -> spans of bytes (doc_id, text_hash, s, e) that repeated strings cover; whole groups at a time."""
+_FOUND = "array<struct<kind:int,s:int,e:int>>"
+_FOUND_ARROW = pa.list_(pa.struct([("kind", pa.int32()), ("s", pa.int32()), ("e", pa.int32())]))
+
+
+def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    out: list[list[int]] = []
+    for s, e in sorted(spans):
+        if out and s <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], e)
+        else:
+            out.append([s, e])
+    return [(s, e) for s, e in out]
+
+
+def _decide(span: int, least: int, k: int, words: int, batch_rows: int):
+    """Rows sorted by h -> (h, c, found): the spans of bytes, from the context's begin, that repeated strings (kind 0) and passages (kind 1) cover; whole groups at a time."""
 
     def spans(t: pa.Table) -> pa.RecordBatch:
-        h = t["h"].to_numpy()
-        place, first, last = (t[c].to_numpy() for c in ("place", "first", "last"))
+        twin = t["twin"].to_numpy()
+        row = np.repeat(np.arange(len(twin)), 1 + twin)  # a context that occurs more than once enters as two rows
+        h = t["h"].to_numpy()[row]
         group = np.cumsum(np.concatenate([[0], h[1:] != h[:-1]]))
-        repeated = repeated_in_groups(group, t["context"].to_pylist(), place - first, span, k)
-        j = np.arange(repeated.shape[1])
-        repeated &= (j >= (place - last)[:, None]) & (j <= (place - first)[:, None])
-        edge = np.diff(np.pad(repeated, ((0, 0), (1, 1))).astype(np.int8), axis=1)
-        row, low = np.nonzero(edge == 1)
-        high = np.nonzero(edge == -1)[1]
-        picked = t.select(["doc_id", "text_hash"]).take(pa.array(row)).combine_chunks()
+        contexts = t["context"].to_pylist()
+        whole, passage, length = repeated_in_groups(group, [contexts[i] for i in row.tolist()], t["before"].to_numpy()[row], t["more"].to_numpy()[row] + 1, span, least, k, words)
+        first = np.flatnonzero(np.concatenate([[True], row[1:] != row[:-1]]))
+        whole, passage, length = whole[first], passage[first], length[first]
+        found: list[list] = [[] for _ in range(len(twin))]
+        edge = np.diff(np.pad(whole, ((0, 0), (1, 1))).astype(np.int8), axis=1)
+        (i, low), high = np.nonzero(edge == 1), np.nonzero(edge == -1)[1]
+        for x, s, e in zip(i.tolist(), low.tolist(), (high - 1 + span).tolist(), strict=True):
+            found[x].append((0, s, e))
+        for x in np.flatnonzero(passage.any(1)).tolist():
+            at = np.flatnonzero(passage[x])
+            found[x] += [(1, s, e) for s, e in merged(list(zip(at.tolist(), (at + length[x, at]).tolist(), strict=True)))]
+        keep = [x for x, f in enumerate(found) if f]
+        picked = t.select(["h", "c"]).take(pa.array(keep, pa.int64())).combine_chunks()
         columns = [c.chunk(0) if c.num_chunks else pa.array([], c.type) for c in picked.columns]
-        return pa.RecordBatch.from_arrays([*columns, pa.array(place[row] - high + 1), pa.array(place[row] - low + span)], ["doc_id", "text_hash", "s", "e"])
+        return pa.RecordBatch.from_arrays([*columns, pa.array([[dict(zip(("kind", "s", "e"), f, strict=True)) for f in found[x]] for x in keep], _FOUND_ARROW)], ["h", "c", "found"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("suffix dedup")
         held: pa.Table | None = None
         for batch in batches:
             t = pa.Table.from_batches([batch])
@@ -196,90 +282,100 @@ def _decide(span: int, k: int, batch_rows: int = 6000):
     return run
 
 
-def _strings(span: int):
-    """A row for each string of a context: (h, j, w, doc_id, text_hash, s)."""
+def _strings(span: int, least: int, words: int):
+    """A row for each string and passage of a context: (h, c, j, n, w, s, many)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for h, doc_id, text_hash, place, first, last, context in zip(*[batch.column(n).to_pylist() for n in ("h", "doc_id", "text_hash", "place", "first", "last", "context")], strict=True):
-                n = last - first + 1
+            for h, c, twin, before, more, context in zip(*[batch.column(n).to_pylist() for n in ("h", "c", "twin", "before", "more", "context")], strict=True):
+                at = [(s, span) for s in range(more + 1) if s + span <= len(context)]
+                at += [(s, n) for s, n in enumerate(passage_lengths(context, more + 1, span, least, words).tolist()) if n != _NEVER]
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array([h] * n, pa.int64()),
-                        pa.array([place - first - i for i in range(n)], pa.int64()),
-                        pa.array([xxhash.xxh3_128_digest(context[i : i + span]) for i in range(n)], pa.binary()),
-                        pa.array([doc_id] * n, batch.schema.field("doc_id").type),
-                        pa.array([text_hash] * n, pa.int64()),
-                        pa.array([first + i for i in range(n)], pa.int64()),
+                        pa.array([h] * len(at), pa.int64()),
+                        pa.array([c] * len(at), pa.binary()),
+                        pa.array([before - s for s, _ in at], pa.int32()),
+                        pa.array([n for _, n in at], pa.int32()),
+                        pa.array([xxhash.xxh3_128_digest(context[s : s + n]) for s, n in at], pa.binary()),
+                        pa.array([s for s, _ in at], pa.int32()),
+                        pa.array([1 + twin] * len(at), pa.int64()),
                     ],
-                    ["h", "j", "w", "doc_id", "text_hash", "s"],
+                    ["h", "c", "j", "n", "w", "s", "many"],
                 )
 
     return run
 
 
-def repeated_spans(docs: DataFrame, span: int = SPAN, k: int = GRAM, group_limit: int = GROUP_LIMIT) -> DataFrame:
-    """docs: doc_id, text_hash, text. Spans of bytes (doc_id, text_hash, s, e), e exclusive, that repeated strings cover."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    all_anchors = docs.select("doc_id", "text_hash", "text").mapInArrow(_contexts(span, k), f"doc_id {kind}, text_hash long, h long, c binary, place long, first long, last long")
-    # written first: above an exchange of its own, the join with a very frequent anchor can be split by the adaptive skew join
-    shared = cut(all_anchors.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h"))
-    found = cut(all_anchors.join(shared, "h", "left_semi"))
-    by_context = cut(found.groupBy("h", "c").agg(F.count(F.lit(1)).alias("n"), F.min_by(F.struct("doc_id", "text_hash", "place", "first", "last"), F.struct("doc_id", "text_hash", "first")).alias("x")))
-    mixed = by_context.groupBy("h").agg(F.count(F.lit(1)).alias("contexts"), F.min("n").alias("least")).filter("contexts > 1 and least = 1").select("h", (F.col("contexts") > group_limit).alias("hot"))
-    marks = by_context.join(mixed, "h").select("x.doc_id", "x.text_hash", F.struct("h", "hot", "x.place", "x.first", "x.last").alias("m"))
-    marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list("m").alias("marks")).select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), "marks")
-    marked = docs.join(marks, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t"))).dropDuplicates(["doc_id", "text_hash"])
-    contexts = cut(marked.select("doc_id", "text_hash", "text", "marks").mapInArrow(_cut_out(span), f"h long, hot boolean, doc_id {kind}, text_hash long, place long, first long, last long, context binary"))
-    spans = f"doc_id {kind}, text_hash long, s long, e long"
-    cold = contexts.filter("not hot").drop("hot").repartition("h").sortWithinPartitions("h").mapInArrow(_decide(span, k), spans)
-    strings = contexts.filter("hot").drop("hot").mapInArrow(_strings(span), f"h long, j long, w binary, doc_id {kind}, text_hash long, s long")
-    twice = strings.groupBy("h", "j", "w").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h", "j", "w")
-    hot = strings.join(twice, ["h", "j", "w"], "left_semi").select("doc_id", "text_hash", "s", (F.col("s") + span).alias("e"))
-    copies = found.join(by_context.filter("n > 1").select("h", "c"), ["h", "c"], "left_semi").select("doc_id", "text_hash", F.col("first").alias("s"), (F.col("last") + span).alias("e"))
-    return cold.unionByName(hot).unionByName(copies)
-
-
-def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    out: list[list[int]] = []
-    for s, e in sorted(spans):
-        if out and s <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], e)
-        else:
-            out.append([s, e])
-    return [(s, e) for s, e in out]
+def _doc_key() -> list[Column]:
+    """Join keys that are never null; doc_id itself is compared beside them."""
+    return [F.col("text_hash"), F.xxhash64("doc_id")]
+
+
+def _with_docs(docs: DataFrame, other: DataFrame, how: str) -> DataFrame:
+    other = other.select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), F.xxhash64("doc_id").alias("_k"), *[c for c in other.columns if c not in ("doc_id", "text_hash")])
+    return docs.join(other, (F.col("text_hash") == F.col("_t")) & (F.xxhash64("doc_id") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d")), how)
+
+
+def repeated_spans(docs: DataFrame, span: int = SPAN, k: int = GRAM, least: int = LEAST, words: int = WORDS, group_limit: int = GROUP_LIMIT, batch_rows: int = 6000) -> DataFrame:
+    """docs: doc_id, text_hash, text. (doc_id, text_hash, spans): bytes that repeated strings (kind 0) or passages (kind 1) cover, as structs of kind, s and e (exclusive)."""
+    if not k <= least <= span:
+        raise ValueError("gram <= least <= span is needed")
+    spark, kind = docs.sparkSession, docs.schema["doc_id"].dataType.simpleString()
+    shared = written(docs.select("text").mapInArrow(_anchor_hashes(least, k), "h long").groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h"))
+    release(spark)
+    # above an exchange of its own, the join with a very frequent anchor can be split by the adaptive skew join
+    named = docs.select("doc_id", "text_hash", "text").mapInArrow(_contexts(span, least, k), f"doc_id {kind}, text_hash long, h long, c binary, first long, before int, more int")
+    found = written(named.join(shared, "h", "left_semi"))
+    release(spark)
+    contexts = found.groupBy("h", "c").agg((F.count(F.lit(1)) > 1).alias("twin"), F.min_by(F.struct("doc_id", "text_hash", "first", "before", "more"), F.struct("doc_id", "text_hash", "first")).alias("x"))
+    crowded = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > group_limit).select("h")
+    hot = found.join(crowded, "h", "left_semi").select("h", "c").distinct().groupBy("h").count().filter(F.col("count") > group_limit).select("h", F.lit(True).alias("hot"))
+    marks = contexts.join(written(hot), "h", "left").select("x.doc_id", "x.text_hash", F.struct("h", F.coalesce("hot", F.lit(False)).alias("hot"), "twin", "x.first", "x.before", "x.more").alias("m"))
+    marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list("m").alias("marks"))
+    marked = _with_docs(docs, marks, "inner").dropDuplicates(["doc_id", "text_hash"])
+    cut_out = marked.select("text", "marks").mapInArrow(_cut_out(span), "h long, c binary, hot boolean, twin boolean, before int, more int, context binary")
+    cold = cut_out.filter("not hot").drop("hot").repartition("h").sortWithinPartitions("h").mapInArrow(_decide(span, least, k, words, batch_rows), f"h long, c binary, found {_FOUND}")
+    strings = cut_out.filter("hot").drop("hot").mapInArrow(_strings(span, least, words), "h long, c binary, j int, n int, w binary, s int, many long")
+    twice = strings.groupBy("h", "j", "n", "w").agg(F.sum("many").alias("many")).filter("many > 1").select("h", "j", "n", "w")
+    covered = F.struct(F.when(F.col("n") == span, 0).otherwise(1).alias("kind"), "s", (F.col("s") + F.col("n")).alias("e"))
+    warm = strings.join(twice, ["h", "j", "n", "w"], "left_semi").groupBy("h", "c").agg(F.collect_list(covered).alias("found"))
+    verdicts = written(cold.unionByName(warm))
+    release(spark)
+    own = found.select("h", "c", "doc_id", "text_hash", "first").join(verdicts, ["h", "c"])
+    moved = F.transform("found", lambda f: F.struct(f["kind"].alias("kind"), (f["s"] + F.col("first")).alias("s"), (f["e"] + F.col("first")).alias("e")))
+    return own.groupBy("doc_id", "text_hash").agg(F.flatten(F.collect_list(moved)).alias("spans"))
 
 
 def _remove(with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("suffix dedup")
         for batch in batches:
             rows = []
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             for doc_id, text, spans in zip(batch.column(0).to_pylist(), texts, batch.column(2).to_pylist(), strict=True):
-                runs = merged([(x["s"], x["e"]) for x in spans or []])
+                runs = merged([(x["s"], x["e"]) for x in spans or [] if x["kind"] == 0])
+                repeated = sum(e - s for s, e in merged([(x["s"], x["e"]) for x in spans or []]))
                 kept, at = [], 0
                 for s, e in runs:
                     kept.append(text[at:s])
                     at = e
                 left = b"".join([*kept, text[at:]])
-                rows.append((doc_id, len(text), len(text) - len(left), len(runs), hashlib.sha256(left).hexdigest(), left))
-            kinds = (batch.column(0).type, pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
-            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"]
-            columns = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 6, kinds, strict=True)]
-            yield pa.RecordBatch.from_arrays(columns[: 5 + with_text], names[: 5 + with_text])
+                rows.append((doc_id, len(text), len(text) - len(left), len(runs), hashlib.sha256(left).hexdigest(), repeated, left))
+            kinds = (batch.column(0).type, pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.binary())
+            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_repeated", "kept"]
+            columns = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 7, kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays(columns[: 6 + with_text], names[: 6 + with_text])
 
     return run
 
 
 def remove_repeats(docs: DataFrame, span: int = SPAN, with_text: bool = False, **options) -> DataFrame:
-    """One row per document: sizes, digest and, with_text, the bytes that are left (they may cut a character)."""
+    """One row per document: sizes, digest, bytes in repeated strings or passages and, with_text, the bytes that are left (they may cut a character)."""
     text = F.coalesce("text", F.lit(""))
     keyed = docs.select("doc_id", F.xxhash64(text).alias("text_hash"), text.alias("text"))
-    spans = repeated_spans(keyed, span, **options).groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("s", "e")).alias("spans"))
-    spans = spans.select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), "spans")
-    joined = keyed.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_hash") == F.col("_t")), "left").select("doc_id", "text", "spans")
+    joined = _with_docs(keyed, repeated_spans(keyed, span, **options), "left").select("doc_id", "text", "spans")
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return joined.mapInArrow(_remove(with_text), f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text)
+    return joined.mapInArrow(_remove(with_text), f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_repeated long" + ", kept binary" * with_text)
 
 
 def op4_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

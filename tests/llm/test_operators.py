@@ -111,25 +111,68 @@ def test_drop_near_duplicates(spark, texts):
     assert kept.count() == len({r["component_id"] for r in near_dedup.near_groups(df).collect()})
 
 
-@pytest.mark.parametrize("limit", [20_000, 1])
-def test_suffix_dedup(spark, limit):
-    rng = random.Random(3)
-    base = ["".join(rng.choice("abcdé \n") for _ in range(rng.randint(0, 300))) for _ in range(10)]
-    rows = ["".join(rng.choice(base)[: rng.randint(5, 300)] if rng.random() < 0.6 else words_text(rng, 5) for _ in range(rng.randint(0, 6))) for _ in range(40)]
-    rows += [None, "", "a" * 500, "ab" * 120, rows[0]]
-    span, count = 40, collections.Counter()
+def brute_repeats(rows, span, least, words):
+    """For each text: marks of the bytes in repeated strings of ``span`` bytes, and in those or repeated passages."""
     data = [(t or "").encode() for t in rows]
+    count, out, passages = collections.Counter(), [], []
     for t in data:
         count.update(t[p : p + span] for p in range(len(t) - span + 1))
-    got = {r["doc_id"]: r for r in suffix_dedup.remove_repeats(docs(spark, rows), span=span, k=8, group_limit=limit).collect()}
-    for i, t in enumerate(data):
+        begins = [p for p in range(len(t)) if t[p : p + 1] not in (b" ", b"\n") and (p == 0 or t[p - 1 : p] in (b" ", b"\n"))]
+        own = []
+        for p in range(len(t)):
+            if t[p : p + 1] not in (b" ", b"\n"):
+                later = [q for q in begins if q > p]
+                if len(later) >= words and least <= later[words - 1] + 1 - p < span:
+                    own.append((p, later[words - 1] + 1))
+        passages.append(own)
+    places = collections.Counter(t[p : p + n] for n in {e - s for own in passages for s, e in own} for t in data for p in range(len(t) - n + 1))
+    for t, own in zip(data, passages, strict=True):
         gone = bytearray(len(t))
         for p in range(len(t) - span + 1):
             if count[t[p : p + span]] > 1:
                 gone[p : p + span] = b"\1" * span
+        both = bytearray(gone)
+        for s, e in own:
+            if places[t[s:e]] > 1:
+                both[s:e] = b"\1" * (e - s)
+        out.append((gone, both))
+    return data, out
+
+
+@pytest.mark.parametrize(("limit", "batch"), [(20_000, 6000), (20_000, 20), (1, 6000)])
+def test_suffix_dedup(spark, limit, batch):
+    rng = random.Random(3)
+    base = ["".join(rng.choice("abcdé \n") for _ in range(rng.randint(0, 300))) for _ in range(10)]
+    rows = ["".join(rng.choice(base)[: rng.randint(5, 300)] if rng.random() < 0.6 else words_text(rng, 5) for _ in range(rng.randint(0, 6))) for _ in range(40)]
+    rows += [None, "", "a" * 500, "ab" * 120, rows[0]]
+    data, marks = brute_repeats(rows, 40, 24, 5)
+    options = {"span": 40, "k": 8, "least": 24, "words": 5, "group_limit": limit, "batch_rows": batch}
+    got = {r["doc_id"]: r for r in suffix_dedup.remove_repeats(docs(spark, rows), **options).collect()}
+    assert sum(sum(both) > sum(gone) for gone, both in marks) > 5
+    for i, (t, (gone, both)) in enumerate(zip(data, marks, strict=True)):
         left = bytes(b for b, g in zip(t, gone, strict=True) if not g)
         runs = sum(1 for p in range(len(t)) if gone[p] and not (p and gone[p - 1]))
-        assert (got[i]["n_bytes"], got[i]["n_removed"], got[i]["n_spans"], got[i]["kept_sha256"]) == (len(t), sum(gone), runs, hashlib.sha256(left).hexdigest())
+        assert (got[i]["n_bytes"], got[i]["n_removed"], got[i]["n_spans"], got[i]["kept_sha256"], got[i]["n_repeated"]) == (len(t), sum(gone), runs, hashlib.sha256(left).hexdigest(), sum(both))
+
+
+def test_suffix_dedup_null_and_repeated_ids(spark):
+    rng = random.Random(6)
+    long = words_text(rng, 200)
+    got = suffix_dedup.remove_repeats(docs(spark, [long, long, words_text(rng, 200), long[:390]], [None, None, None, 3])).collect()
+    assert sorted((r["doc_id"] is None, r["n_bytes"] == r["n_removed"], r["n_removed"] > 0) for r in got) == [(False, False, False), (True, False, False), (True, True, True), (True, True, True)]
+
+
+def test_column_rounds_hold_many_contexts():
+    """More contexts than a batch of the query holds, in a few groups: neighbours' common prefixes against sorted strings."""
+    rng = np.random.default_rng(1)
+    n, width = 9000, 12
+    symbols = rng.integers(97, 99, (width, n)).astype(np.uint16)
+    group = np.sort(rng.integers(0, 3, n))
+    for column, order, longest in suffix_dedup.common_prefixes(group, symbols):
+        tails = [(int(group[i]), symbols[column:, i].tobytes()) for i in range(n)]
+        assert sorted(range(n), key=lambda i: tails[i]) == order.tolist() or [tails[i] for i in order] == sorted(tails)
+        times = collections.Counter(tails)
+        assert all((times[tails[i]] > 1) == (m == width - column) for i, m in zip(order.tolist(), longest.tolist(), strict=True))
 
 
 def test_packing_round_trip(spark, texts):
