@@ -49,6 +49,7 @@ def written(df: DataFrame) -> DataFrame:
 
 def release(spark: SparkSession) -> None:
     """Frees the shuffle files of phases whose plans nothing refers to any more: Spark's cleaner acts when the driver collects its garbage."""
+    spark.range(0).collect()  # else the session still holds the plan it ran last
     gc.collect()
     spark.sparkContext._jvm.System.gc()
 

@@ -44,7 +44,7 @@ _PLACE = np.uint64((1 << 20) - 1)
 _PAD = 256
 _NEVER = 1 << 14
 _BASE = 0x9E3779B97F4A7C15  # odd, so it has an inverse modulo 2**64
-_IS_SPACE = np.isin(np.arange(256), np.frombuffer(ASCII_SPACE.encode(), np.uint8))
+_IS_SPACE = np.isin(np.arange(_PAD + 1), [*ASCII_SPACE.encode(), _PAD])
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -97,17 +97,19 @@ def context_name(before: int, context: bytes) -> bytes:
     return xxhash.xxh3_128_digest(b"%d " % before + context)
 
 
-def passage_lengths(context: bytes, starts: int, span: int = SPAN, least: int = LEAST, words: int = WORDS) -> np.ndarray:
-    """For the first ``starts`` places of the context: length of the passage from there, _NEVER where it has below ``least`` bytes, or ``span`` and more, or no end."""
-    data = np.frombuffer(context, np.uint8)
-    space = _IS_SPACE[data]
+def passage_ends(symbols: np.ndarray, starts: int, span: int = SPAN, least: int = LEAST, words: int = WORDS) -> np.ndarray:
+    """symbols: a row for each context, padded. For the first ``starts`` columns: where the passage from there ends, 0 where it has
+    below ``least`` bytes, or ``span`` and more, or no end in the context."""
+    space = _IS_SPACE[symbols]
     begins = ~space
-    begins[1:] &= space[:-1]
-    at = np.flatnonzero(begins)
-    number = np.cumsum(begins[:starts]) - 1 + words
-    ends = np.append(at, _NEVER)[np.minimum(number, len(at))]
-    length = np.where(space[:starts], _NEVER, ends + 1 - np.arange(starts))
-    return np.where((length < least) | (length >= span) | (ends == _NEVER), _NEVER, length)
+    begins[:, 1:] &= space[:, :-1]
+    number = np.cumsum(begins, axis=1, dtype=np.int16)
+    row, column = np.nonzero(begins)
+    at = np.zeros((len(symbols), int(number.max(initial=0)) + words + 1), np.int32)
+    at[row, number[row, column]] = column + 1
+    ends = np.take_along_axis(at, np.maximum(number[:, :starts], 0) + words, axis=1)
+    length = ends - np.arange(starts)
+    return np.where(space[:, :starts] | (length < least) | (length >= span), 0, ends)
 
 
 def common_prefixes(group: np.ndarray, symbols: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -141,29 +143,23 @@ def common_prefixes(group: np.ndarray, symbols: np.ndarray) -> Iterator[tuple[in
 
 
 def repeated_in_groups(group: np.ndarray, contexts: list[bytes], left: np.ndarray, starts: np.ndarray, span: int = SPAN, least: int = LEAST, k: int = GRAM, words: int = WORDS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """For each context (a row) and each start in it (a column; ``starts`` of them count): does the string of ``span`` bytes there occur in
-    another row of the group, does the passage there, and the passage's length. left: bytes of the context before its anchor."""
+    """For each context (a row) and each column of the alignment up to the anchor: does the string of ``span`` bytes from there occur in
+    another row of the group, does the passage from there, and the passage's end. left: bytes of the context before its anchor; starts: how many of them, from its first, count."""
     n, reach = len(contexts), least - k
-    symbols = np.full((span + reach, n), _PAD, np.uint16)
-    needs = np.full((reach + 1, n), _NEVER, np.int32)
-    length = np.full((n, reach + 1), _NEVER, np.int32)
-    for row, (context, before, m) in enumerate(zip(contexts, left.tolist(), starts.tolist(), strict=True)):
-        offset = reach - before
-        symbols[offset : offset + len(context), row] = np.frombuffer(context, np.uint8)
-        length[row, :m] = passage_lengths(context, m, span, least, words)
-        needs[offset : offset + m, row] = length[row, :m]
+    rows = np.full((n, span + reach), _PAD, np.uint16)
+    for row, context, offset in zip(rows, contexts, (reach - left).tolist(), strict=True):
+        row[offset : offset + len(context)] = np.frombuffer(context, np.uint8)
+    ends = passage_ends(rows, reach + 1, span, least, words)
+    needs = np.ascontiguousarray(np.where(ends > 0, ends - np.arange(reach + 1), _NEVER).T)
     whole, passage = np.zeros((n, reach + 1), bool), np.zeros((n, reach + 1), bool)
-    size = np.fromiter(map(len, contexts), np.int64, n)
-    for column, order, longest in common_prefixes(group, symbols):
+    for column, order, longest in common_prefixes(group, np.ascontiguousarray(rows.T)):
         if column <= reach:
-            for found, wanted in ((whole, span), (passage, needs[column][order])):
-                rows = order[longest >= wanted]
-                at = column - reach + left[rows]
-                ok = (at >= 0) & (at < starts[rows])
-                if found is whole:
-                    ok &= at + span <= size[rows]
-                found[rows[ok], at[ok]] = True
-    return whole, passage, length
+            whole[order[longest >= span], column] = True
+            passage[order[longest >= needs[column][order]], column] = True
+    start = np.arange(reach + 1) - (reach - left)[:, None]
+    own = (start >= 0) & (start < starts[:, None])
+    size = np.fromiter(map(len, contexts), np.int64, n)
+    return whole & own & (start + span <= size[:, None]), passage & own, ends
 
 
 def _anchor_hashes(least: int, k: int):
@@ -204,15 +200,19 @@ def _contexts(span: int, least: int, k: int):
 
 
 def _cut_out(span: int):
-    """Rows (text, marks) -> a row for each marked context, with its bytes and its name."""
+    """Rows (doc_id, text_hash, text, marks) -> a row for each marked context, with its bytes and its name. Repeated rows come one after the other and count once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("suffix dedup")
+        seen = None
         for whole in batches:
             for at in range(0, whole.num_rows, 64):
                 batch = whole.slice(at, 64)
                 rows = []
-                for text, marks in zip(batch.column(0).cast(pa.binary()).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                for doc_id, text_hash, text, marks in zip(*[c.to_pylist() for c in batch.columns[:2]], batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                    if seen == (doc_id, text_hash):
+                        continue
+                    seen = doc_id, text_hash
                     for m in marks:
                         context = text[m["first"] : m["first"] + m["more"] + span]
                         rows.append((m["h"], context_name(m["before"], context), m["hot"], m["twin"], m["before"], m["more"], context))
@@ -224,7 +224,6 @@ def _cut_out(span: int):
 
 
 _FOUND = "array<struct<kind:int,s:int,e:int>>"
-_FOUND_ARROW = pa.list_(pa.struct([("kind", pa.int32()), ("s", pa.int32()), ("e", pa.int32())]))
 
 
 def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -246,21 +245,25 @@ def _decide(span: int, least: int, k: int, words: int, batch_rows: int):
         h = t["h"].to_numpy()[row]
         group = np.cumsum(np.concatenate([[0], h[1:] != h[:-1]]))
         contexts = t["context"].to_pylist()
-        whole, passage, length = repeated_in_groups(group, [contexts[i] for i in row.tolist()], t["before"].to_numpy()[row], t["more"].to_numpy()[row] + 1, span, least, k, words)
+        before = t["before"].to_numpy()
+        whole, passage, ends = repeated_in_groups(group, [contexts[i] for i in row.tolist()], before[row], t["more"].to_numpy()[row] + 1, span, least, k, words)
         first = np.flatnonzero(np.concatenate([[True], row[1:] != row[:-1]]))
-        whole, passage, length = whole[first], passage[first], length[first]
-        found: list[list] = [[] for _ in range(len(twin))]
+        whole, passage, ends, shift = whole[first], passage[first], ends[first], least - k - before
         edge = np.diff(np.pad(whole, ((0, 0), (1, 1))).astype(np.int8), axis=1)
-        (i, low), high = np.nonzero(edge == 1), np.nonzero(edge == -1)[1]
-        for x, s, e in zip(i.tolist(), low.tolist(), (high - 1 + span).tolist(), strict=True):
-            found[x].append((0, s, e))
-        for x in np.flatnonzero(passage.any(1)).tolist():
-            at = np.flatnonzero(passage[x])
-            found[x] += [(1, s, e) for s, e in merged(list(zip(at.tolist(), (at + length[x, at]).tolist(), strict=True)))]
-        keep = [x for x, f in enumerate(found) if f]
-        picked = t.select(["h", "c"]).take(pa.array(keep, pa.int64())).combine_chunks()
+        (i, low), high = np.nonzero(edge == 1), np.nonzero(edge == -1)[1] - 1 + span
+        x, at = np.nonzero(passage)
+        to = ends[x, at]
+        new = np.concatenate([[True], (x[1:] != x[:-1]) | (at[1:] > to[:-1])]) if len(x) else np.zeros(0, bool)
+        begin = np.flatnonzero(new)
+        end = np.append(begin[1:], len(x))[: len(begin)] - 1
+        owner = np.concatenate([i, x[begin]])
+        order = np.argsort(owner, kind="stable")
+        parts = np.repeat([0, 1], [len(i), len(begin)]), np.concatenate([low, at[begin]]) - shift[owner], np.concatenate([high, to[end]]) - shift[owner]
+        keep, offset = np.unique(owner[order], return_index=True)
+        found = pa.StructArray.from_arrays([pa.array(c[order].astype(np.int32)) for c in parts], ["kind", "s", "e"])
+        picked = t.select(["h", "c"]).take(pa.array(keep)).combine_chunks()
         columns = [c.chunk(0) if c.num_chunks else pa.array([], c.type) for c in picked.columns]
-        return pa.RecordBatch.from_arrays([*columns, pa.array([[dict(zip(("kind", "s", "e"), f, strict=True)) for f in found[x]] for x in keep], _FOUND_ARROW)], ["h", "c", "found"])
+        return pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(np.append(offset, len(order)).astype(np.int32)), found)], ["h", "c", "found"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("suffix dedup")
@@ -289,7 +292,8 @@ def _strings(span: int, least: int, words: int):
         for batch in batches:
             for h, c, twin, before, more, context in zip(*[batch.column(n).to_pylist() for n in ("h", "c", "twin", "before", "more", "context")], strict=True):
                 at = [(s, span) for s in range(more + 1) if s + span <= len(context)]
-                at += [(s, n) for s, n in enumerate(passage_lengths(context, more + 1, span, least, words).tolist()) if n != _NEVER]
+                ends = passage_ends(np.frombuffer(context, np.uint8)[None, :], more + 1, span, least, words)[0]
+                at += [(s, e - s) for s, e in enumerate(ends.tolist()) if e]
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([h] * len(at), pa.int64()),
@@ -332,8 +336,7 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, k: int = GRAM, least: int
     hot = found.join(crowded, "h", "left_semi").select("h", "c").distinct().groupBy("h").count().filter(F.col("count") > group_limit).select("h", F.lit(True).alias("hot"))
     marks = contexts.join(written(hot), "h", "left").select("x.doc_id", "x.text_hash", F.struct("h", F.coalesce("hot", F.lit(False)).alias("hot"), "twin", "x.first", "x.before", "x.more").alias("m"))
     marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list("m").alias("marks"))
-    marked = _with_docs(docs, marks, "inner").dropDuplicates(["doc_id", "text_hash"])
-    cut_out = marked.select("text", "marks").mapInArrow(_cut_out(span), "h long, c binary, hot boolean, twin boolean, before int, more int, context binary")
+    cut_out = _with_docs(docs, marks, "inner").select("doc_id", "text_hash", "text", "marks").mapInArrow(_cut_out(span), "h long, c binary, hot boolean, twin boolean, before int, more int, context binary")
     cold = cut_out.filter("not hot").drop("hot").repartition("h").sortWithinPartitions("h").mapInArrow(_decide(span, least, k, words, batch_rows), f"h long, c binary, found {_FOUND}")
     strings = cut_out.filter("hot").drop("hot").mapInArrow(_strings(span, least, words), "h long, c binary, j int, n int, w binary, s int, many long")
     twice = strings.groupBy("h", "j", "n", "w").agg(F.sum("many").alias("many")).filter("many > 1").select("h", "j", "n", "w")
