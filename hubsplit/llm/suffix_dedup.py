@@ -331,9 +331,9 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, k: int = GRAM, least: int
     named = docs.select("doc_id", "text_hash", "text").mapInArrow(_contexts(span, least, k), f"doc_id {kind}, text_hash long, h long, c binary, first long, before int, more int")
     found = written(named.join(shared, "h", "left_semi"))
     release(spark)
-    contexts = found.groupBy("h", "c").agg((F.count(F.lit(1)) > 1).alias("twin"), F.min_by(F.struct("doc_id", "text_hash", "first", "before", "more"), F.struct("doc_id", "text_hash", "first")).alias("x"))
-    crowded = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > group_limit).select("h")
-    hot = found.join(crowded, "h", "left_semi").select("h", "c").distinct().groupBy("h").count().filter(F.col("count") > group_limit).select("h", F.lit(True).alias("hot"))
+    contexts = written(found.groupBy("h", "c").agg((F.count(F.lit(1)) > 1).alias("twin"), F.min_by(F.struct("doc_id", "text_hash", "first", "before", "more"), F.struct("doc_id", "text_hash", "first")).alias("x")))
+    release(spark)
+    hot = contexts.groupBy("h").count().filter(F.col("count") > group_limit).select("h", F.lit(True).alias("hot"))
     marks = contexts.join(written(hot), "h", "left").select("x.doc_id", "x.text_hash", F.struct("h", F.coalesce("hot", F.lit(False)).alias("hot"), "twin", "x.first", "x.before", "x.more").alias("m"))
     marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list("m").alias("marks"))
     cut_out = _with_docs(docs, marks, "inner").select("doc_id", "text_hash", "text", "marks").mapInArrow(_cut_out(span), "h long, c binary, hot boolean, twin boolean, before int, more int, context binary")
