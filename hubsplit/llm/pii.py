@@ -2,15 +2,20 @@ r"""Personal data: generators of candidate spans, boosted trees over their forma
 
 Strict patterns (e-mail addresses, IP addresses, payment cards with their check digit, international phone numbers) give
 the base spans, which always stay. Loose generators of high recall propose further, overlapping spans: any run of digits
-and separators, any address-like word. Each candidate has a few small discrete features of its format and its
-surroundings, so the training set of all documents is one table of counts, of bounded size, by feature values. Trees for
-each kind are boosted on that table against agreement with base spans; they don't see what defines a base span (plus sign,
-check digit, range of parts), so they find spans that look like personal data in the same surroundings. The threshold of a kind is the
-lowest with the asked precision; candidates above it that touch no base span are added.
+and separators, any address-like word, any long word of letters and digits. Each candidate has a few small discrete features of its
+format and its surroundings, so the training set of all documents is one table of counts, of bounded size, by feature values.
+
+Labels come from evidence that the features don't hold. A run of digits is evidence of a card or phone number if it touches a base span of
+that kind, or if it has the digits of one and a base span of any kind lies within ``NEAR`` characters: personal data come in company. An
+address-like word is one if a strict address touches it. A long word is a secret if a word like token or password and a colon or
+equals sign stand before it. So trees for each kind, boosted on the documents outside the calibration fold, learn what such
+spans look like: digits without check digit or plus sign, and secrets without the telling word, are found by format and place. The
+threshold of a kind is the lowest with the asked precision in the calibration fold (hash of the text); candidates above it that touch no base span are
+added, as the likeliest kind; of two that overlap the longer is added, of equal ones the first.
 
 DataFrame functions only; the trees become expressions. Positions are code points, ends exclusive.
 Defined results: null text is empty and has no span; ties in start go by kind as listed; repeated rows are worked
-each; without any base span in the table nothing is learnt and nothing added; other columns are ignored.
+each; without evidence in the table nothing is learnt and nothing added; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,6 +29,8 @@ from pyspark.sql import functions as F
 from .common import let, prefix_sums, table
 
 KINDS = ("email", "ip", "card", "phone")
+#: Kinds a span can be added as: those of the base and secrets, which have no strict pattern.
+ADDED = (*KINDS, "secret")
 #: The contract's patterns. Possessive loops keep long runs linear and off the stack; a start inside a run can't match if the run's start
 #: doesn't, but for the place where the last match ended (\G).
 EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -32,10 +39,16 @@ CARD = r"[0-9](?:[\x20-]?+[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 LOOSE_DIGITS = r"(?<![0-9])[+(]{0,2}+[0-9](?:[\x20().\-/]{0,2}+[0-9]){6,}+"
 LOOSE_ADDRESS = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++(?:\x20?[\[(]at[\])]\x20?|@)[A-Za-z0-9-]++(?:(?:\x20?[\[(]dot[\])]\x20?|\.)[A-Za-z0-9-]++)*+"
+LOOSE_SECRET = r"(?<![A-Za-z0-9_+/-])(?=[A-Za-z_+/-]*+[0-9])(?=[0-9_+/-]*+[A-Za-z])[A-Za-z0-9_+/-]{16,}+"
+TELLING = r"(?:token|secret|passw|pwd|key|auth|bearer|credential)[a-z_ -]{0,12}[\"' ]{0,2}[:=][\"' ]{0,3}$"
 CONTEXT = 24
+NEAR = 160
+#: One text of so many calibrates the thresholds, all others train the trees.
+FOLDS = 5
 #: Words before a candidate, by what they speak of.
 HINTS = ("tel|phone|fon|call|mobil|fax|whatsapp", "card|visa|kredit|tarjeta|carte|iban", r"\bip\b|host|addr|server|mail|correo|courriel")
-FEATURES = ("group", "digits", "dots", "marks", "longest", "left", "right", "hint")
+FEATURES = ("group", "digits", "dots", "marks", "longest", "left", "right", "hint", "length", "mix", "turns")
+_FIELDS = (*FEATURES, "n", "told")
 ROUNDS, RATE, PRECISION = 20, 0.4, 0.9
 _SPAN = "array<struct<start:bigint,end:bigint,body:string>>"
 
@@ -111,6 +124,10 @@ def candidates(text: Column) -> Column:
         hint = F.lit(0)
         for number, words in reversed(list(enumerate(HINTS, 1))):
             hint = F.when(before.rlike(words), number).otherwise(hint)
+        size = F.length(body)
+        secret = F.lit(group == 2)
+        mix = F.when(body.rlike("^[0-9a-f]+$") | body.rlike("^[0-9A-F]+$"), 0).when(body.rlike("^[0-9a-z]+$") | body.rlike("^[0-9A-Z]+$"), 1).when(body.rlike("^[0-9a-zA-Z]+$"), 2).otherwise(3)
+        turns = F.regexp_count(body, F.lit("[0-9][^0-9]")) * 20 / size
         values = {
             "group": F.lit(group),
             "digits": F.when(n <= 8, 0).when(n <= 10, 1).when(n <= 12, 2).when(n <= 15, 3).when(n == 16, 4).otherwise(5),
@@ -120,13 +137,24 @@ def candidates(text: Column) -> Column:
             "left": _side(F.substring(text, m["start"].cast("int"), F.when(m["start"] > 0, 1).otherwise(0))),
             "right": _side(F.substring(text, m["end"].cast("int") + 1, F.lit(1))),
             "hint": hint,
+            "length": F.when(secret, F.least(F.floor(size / 8), F.lit(8))).otherwise(0),
+            "mix": F.when(secret, mix).otherwise(0),
+            "turns": F.when(secret, F.floor(turns)).otherwise(0),
+            "n": n,
+            "told": F.when(secret & before.rlike(TELLING), 1).otherwise(0),
         }
-        return F.struct(m["start"].alias("start"), m["end"].alias("end"), *[values[f].cast("int").alias(f) for f in FEATURES])
+        return F.struct(m["start"].alias("start"), m["end"].alias("end"), *[values[f].cast("int").alias(f) for f in _FIELDS])
 
-    parts = [F.transform(matches(text, LOOSE_DIGITS), lambda m: described(m, 0)), F.transform(matches(text, LOOSE_ADDRESS), lambda m: described(m, 1))]
-    kind = "array<struct<start:bigint,end:bigint," + ",".join(f"{f}:int" for f in FEATURES) + ">>"
+    kind = "array<struct<start:bigint,end:bigint," + ",".join(f"{f}:int" for f in _FIELDS) + ">>"
     empty = F.array().cast(kind)
-    return F.concat(F.when(text.rlike("[0-9]"), parts[0].cast(kind)).otherwise(empty), F.when(F.contains(text, F.lit("@")) | F.contains(text, F.lit("at")), parts[1].cast(kind)).otherwise(empty))
+
+    def found(group: int, pattern: str) -> Column:  # a lambda's default argument would count as the index that transform() offers
+        return F.transform(matches(text, pattern), lambda m: described(m, group)).cast(kind)
+
+    digits = F.when(text.rlike("[0-9]{2}"), found(0, LOOSE_DIGITS)).otherwise(empty)
+    address = F.when(F.contains(text, F.lit("@")) | text.rlike(r"[\[(]at[\])]"), found(1, LOOSE_ADDRESS)).otherwise(empty)
+    secret = F.when(text.rlike("[0-9]") & text.rlike("[A-Za-z0-9_+/-]{16}"), found(2, LOOSE_SECRET)).otherwise(empty)
+    return F.concat(digits, address, secret)
 
 
 def touches(c: Column, b: Column) -> Column:
@@ -137,19 +165,27 @@ def of_kind(k: int):
     return lambda s: s["kind"] == k
 
 
+def evidence(c: Column, base: Column) -> list[Column]:
+    """For each kind of ADDED, whether the candidate counts as one of it."""
+
+    def near(b: Column) -> Column:
+        return (b["start"] - c["end"] < NEAR) & (c["start"] - b["end"] < NEAR)
+
+    touched = [F.exists(F.filter(base, of_kind(k)), lambda b: touches(c, b)) for k in range(len(KINDS))]
+    company = F.exists(base, near) & (c["group"] == 0) & ~F.exists(base, lambda b: touches(c, b))
+    alike = {"card": c["n"].between(12, 19) & (c["marks"] + c["dots"] < 4), "phone": c["n"].between(9, 11)}
+    return [t | (company & alike[k]) if k in alike else t for k, t in zip(KINDS, touched, strict=True)] + [(c["told"] == 1) & (c["group"] == 2)]
+
+
 def training_table(docs: DataFrame) -> list:
-    """Counts by feature values over all documents: as many rows as the features have combinations, at most."""
+    """Counts by fold and feature values over all documents: as many rows as the features have combinations, at most."""
     text = F.coalesce("text", F.lit(""))
 
     def labelled(base: Column) -> Column:
-        def label(c: Column) -> Column:
-            touched = [F.exists(F.filter(base, of_kind(k)), lambda b: touches(c, b)).alias(kind) for k, kind in enumerate(KINDS)]
-            return F.struct(*[c[f].alias(f) for f in FEATURES], *touched)
-
-        return F.transform(candidates(text), label)
+        return F.transform(candidates(text), lambda c: F.struct(*[c[f].alias(f) for f in FEATURES], *[e.alias(kind) for kind, e in zip(ADDED, evidence(c, base), strict=True)]))
 
-    rows = docs.select(F.explode_outer(let(base_spans(text), labelled)).alias("c")).filter("c is not null").select("c.*")
-    return rows.groupBy(*FEATURES).agg(F.count(F.lit(1)).alias("n"), *[F.sum(F.col(k).cast("long")).alias(k) for k in KINDS]).orderBy(*FEATURES).collect()
+    rows = docs.select((F.pmod(F.xxhash64(text), F.lit(FOLDS)) == 0).alias("held"), F.explode_outer(let(base_spans(text), labelled)).alias("c")).filter("c is not null").select("held", "c.*")
+    return rows.groupBy("held", *FEATURES).agg(F.count(F.lit(1)).alias("count"), *[F.sum(F.col(k).cast("long")).alias(k) for k in ADDED]).orderBy("held", *FEATURES).collect()
 
 
 @dataclass
@@ -173,8 +209,9 @@ class Trees:
         return 1 / (1 + F.exp(-total))
 
 
-def boost(x: np.ndarray, n: np.ndarray, positive: np.ndarray, rounds: int = ROUNDS, rate: float = RATE, precision: float = PRECISION) -> Trees:
-    """Newton boosting of trees of depth 2 on a table of counts."""
+def boost(x: np.ndarray, held: np.ndarray, counts: np.ndarray, positives: np.ndarray, rounds: int = ROUNDS, rate: float = RATE, precision: float = PRECISION) -> Trees:
+    """Newton boosting of trees of depth 2 on a table of counts, calibrated on its rows that are held out."""
+    n, positive = np.where(held, 0, counts), np.where(held, 0, positives)
     share = (positive.sum() + 0.5) / (n.sum() + 1)
     start = float(np.log(share / (1 - share)))
     margin = np.full(len(n), start)
@@ -209,9 +246,9 @@ def boost(x: np.ndarray, n: np.ndarray, positive: np.ndarray, rounds: int = ROUN
         trees.append(tree)
     p = 1 / (1 + np.exp(-margin))
     order = np.argsort(-p, kind="stable")
-    right = np.cumsum(positive[order]) / np.cumsum(n[order])
+    hits, all_held = np.cumsum(np.where(held, positives, 0)[order]), np.cumsum(np.where(held, counts, 0)[order])
     last = np.append(p[order][1:] != p[order][:-1], True)  # rows of one score stand or fall together
-    good = np.flatnonzero(last & (right >= precision) & (p[order] >= 0.5))
+    good = np.flatnonzero(last & (hits > 0) & (hits >= precision * all_held) & (p[order] >= 0.5))
     return Trees(start, trees, float(p[order][good[-1]]) - 1e-9 if len(good) else 2.0)
 
 
@@ -220,12 +257,12 @@ def fit(docs: DataFrame, **options) -> dict[int, Trees]:
     if not rows:
         return {}
     x = np.array([[r[f] for f in FEATURES] for r in rows])
-    n = np.array([r["n"] for r in rows], float)
+    held, counts = np.array([r["held"] for r in rows]), np.array([r["count"] for r in rows], float)
     found = {}
-    for k, kind in enumerate(KINDS):
-        positive = np.array([r[kind] for r in rows], float)
-        if positive.sum():
-            model = boost(x, n, positive, **options)
+    for k, kind in enumerate(ADDED):
+        positives = np.array([r[kind] for r in rows], float)
+        if positives[~held].sum():
+            model = boost(x, held, counts, positives, **options)
             if model.threshold <= 1:
                 found[k] = model
     return found
@@ -248,7 +285,13 @@ def find_spans(docs: DataFrame, models: dict[int, Trees], *keep: str) -> DataFra
             return F.struct(c["start"].alias("start"), kind.alias("kind"), c["end"].alias("end"))
 
         free = F.filter(candidates(text), lambda c: ~F.exists(base, lambda b: touches(c, b)))
-        return F.filter(F.transform(free, judged), lambda s: s["kind"].isNotNull())
+        chosen = F.filter(F.transform(free, judged), lambda s: s["kind"].isNotNull())
+
+        def beats(o: Column, s: Column) -> Column:
+            more = (o["end"] - o["start"]) - (s["end"] - s["start"])
+            return touches(o, s) & ((more > 0) | ((more == 0) & ((o["start"] < s["start"]) | ((o["start"] == s["start"]) & (o["kind"] < s["kind"])))))
+
+        return let(chosen, lambda all_: F.array_distinct(F.filter(all_, lambda s: ~F.exists(all_, lambda o: beats(o, s)))))
 
     both = let(base_spans(text), lambda base: F.struct(base.alias("base"), added(base).alias("added")))
     keep = keep or ("doc_id",)
@@ -259,7 +302,7 @@ def redact(docs: DataFrame, models: dict[int, Trees]) -> DataFrame:
     """(doc_id, text): every span replaced by its kind in brackets."""
     text = F.coalesce("text", F.lit(""))
     keyed = find_spans(docs.select("doc_id", text.alias("text")), models, "doc_id", "text")
-    names = F.array(*[F.lit(f"[{k}]") for k in KINDS])
+    names = F.array(*[F.lit(f"[{k}]") for k in ADDED])
 
     def cut_out(spans: Column) -> Column:
         step = F.aggregate(
@@ -276,7 +319,7 @@ def redact(docs: DataFrame, models: dict[int, Trees]) -> DataFrame:
 
 
 def listed(spans: Column) -> Column:
-    names = F.array(*[F.lit(k) for k in KINDS])
+    names = F.array(*[F.lit(k) for k in ADDED])
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.get(names, s["kind"]), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
@@ -284,4 +327,6 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     found = find_spans(docs, fit(docs))
     counts = [F.size(F.filter("base", of_kind(k))).cast("long").alias(f"n_{kind}") for k, kind in enumerate(KINDS)]
-    return found.select("doc_id", *counts, F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(F.array_sort(F.concat("base", "added"))).alias("spans"))
+    both = F.array_sort(F.concat("base", "added"))
+    more = [F.size(F.filter("added", of_kind(len(KINDS)))).cast("long").alias("n_secret"), F.size(both).cast("long").alias("n_spans")]
+    return found.select("doc_id", *counts, F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(both).alias("spans"), *more)

@@ -314,11 +314,21 @@ def test_pii(spark):
     assert clean[3].startswith("[card] and 4111-1111-1111-1112 [phone].")
 
 
-def test_pii_adds_what_looks_alike(spark):
+def test_pii_adds_spans_that_no_base_pattern_finds(spark):
+    """Numbers without check digit beside other personal data, and secrets without a telling word: found by the trees, and only by them."""
     rng = random.Random(2)
-    texts = [f"{words_text(rng, 6)} call +{rng.randint(1, 9)} ({rng.randint(100, 999)}) 555-{rng.randint(1000, 9999)} now" for _ in range(60)] + ["please call (212) 555-0199-1 now"]
-    found = pii.find_spans(docs(spark, texts), pii.fit(docs(spark, texts))).filter("doc_id = 60").first()
-    assert not found["base"] and len(found["added"]) <= 1
+    secret = lambda: "".join(rng.choice("0123456789abcdef") for _ in range(40))
+    texts = [f"{words_text(rng, 30)} +1 ({rng.randint(100, 999)}) 555-{rng.randint(1000, 9999)} {words_text(rng, 3)} 4111111111111{rng.randint(100, 999)} {words_text(rng, 9)}" for _ in range(80)]
+    texts += [f'{words_text(rng, 20)} token = "{secret()}" {words_text(rng, 9)}' for _ in range(80)]
+    texts += [f"{words_text(rng, 20)} item-{rng.randint(10, 99)}-in-a-long-dashed-name of 1999/2000/2001 {words_text(rng, 9)}" for _ in range(80)]
+    asked = [f'{words_text(rng, 20)} wrote "{secret()}" down', f"{words_text(rng, 20)} 5500000000000004 or 5500000000000006 {words_text(rng, 5)}"]
+    df = docs(spark, texts + asked)
+    got = {r["doc_id"]: r for r in pii.find_spans(df, pii.fit(df.filter("doc_id < 240"))).collect()}
+    alone = {r["doc_id"]: r for r in pii.find_spans(df, {}).collect()}
+    assert [(s["kind"], s["end"] - s["start"]) for s in got[240]["added"]] == [(4, 40)] and not got[240]["base"]
+    assert [(s["kind"], s["end"] - s["start"]) for s in got[241]["added"]] == [(2, 16)] and len(got[241]["base"]) == 1
+    assert sum(len(got[i]["added"]) for i in range(80, 160)) == 80 and not any(got[i]["added"] for i in range(160, 240))
+    assert all(alone[i]["base"] == got[i]["base"] and not alone[i]["added"] for i in got)
 
 
 def test_toxicity_learns_and_handles_odd_rows(spark):
