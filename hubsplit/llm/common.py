@@ -23,6 +23,11 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
+def as_row(docs: DataFrame) -> Column:
+    """All columns of ``docs`` as one struct, so that no work column can clash with them; ``select("row.*")`` gives them back."""
+    return F.struct(*[F.col(f"`{c.replace('`', '``')}`") for c in docs.columns]).alias("row")
+
+
 def checkpoint_folder(spark: SparkSession) -> str:
     """The session's ``spark.checkpoint.dir``. Where it is unset a local session gets a temporary folder; on a cluster that is an error."""
     context = spark.sparkContext

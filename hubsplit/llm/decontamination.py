@@ -17,7 +17,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, let, table
+from .common import as_row, ascii_lower, let, table
 
 WINDOW = 13
 GRAM = 4
@@ -104,13 +104,13 @@ def occurrences(docs: DataFrame, items: DataFrame, length: int, k: int) -> DataF
     windows = items.select("item_id", F.explode(F.transform(F.sequence(F.lit(0), F.size("ws") - length), lambda i: F.array_join(F.slice(F.col("ws"), i + 1, length), " "))).alias("window"))
     windows = windows.groupBy("window").agg(F.collect_set("item_id").alias("items"))
     grams = items.select(F.explode(let(F.transform("ws", lambda x: F.xxhash64(x)), lambda hw: F.transform(gram_hashes(hw, k), gram_key))).alias("h")).distinct()
-    n = grams.count()
+    n, n_windows = grams.count(), windows.count()
     near = winnowed(docs, length, k).join(_sized(grams, n), "h", "left_semi")
     inside = F.filter(F.sequence(F.lit(0), F.lit(reach)), lambda j: F.get("around", j).isNotNull() & F.get("around", j + length - 1).isNotNull())
     near = near.select(
         "doc_id", "text_hash", F.explode(F.transform(inside, lambda j: F.struct((F.col("p") - reach + j).alias("s"), F.array_join(F.slice("around", j + 1, length), " ").alias("window")))).alias("x")
     )
-    hits = near.select("doc_id", "text_hash", "x.s", "x.window").join(_sized(windows, n), "window")
+    hits = near.select("doc_id", "text_hash", "x.s", "x.window").join(_sized(windows, n_windows), "window")
     return hits.select("doc_id", "text_hash", "s", F.lit(length).alias("n"), "items").dropDuplicates(["doc_id", "text_hash", "s", "n"])
 
 
@@ -142,7 +142,8 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, g
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents that aren't contaminated, with all their columns."""
     bad = contamination(docs.select("doc_id", "text"), benchmark).filter("contaminated").select(F.col("doc_id").alias("_doc_id"), F.col("text_hash").alias("_text_hash")).distinct()
-    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("_doc_id")) & (F.xxhash64("text") == F.col("_text_hash")), "left_anti").select(*docs.columns)
+    keyed = docs.select(as_row(docs), F.col("doc_id").alias("_id"), F.xxhash64("text").alias("_hash"))
+    return keyed.join(bad, F.col("_id").eqNullSafe(F.col("_doc_id")) & (F.col("_hash") == F.col("_text_hash")), "left_anti").select("row.*")
 
 
 def op7_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

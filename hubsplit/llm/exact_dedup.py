@@ -2,7 +2,7 @@
 
 Per-partition Misra-Gries summaries find digests that may be frequent, a second exact pass verifies them and fixes
 their winners, and the at most ``counters`` winners are broadcast, so rows of a hot digest are settled where they lie.
-Every other digest holds at most rows / counters rows and takes the ordinary shuffle.
+Every other digest holds at most 2 * rows / (counters + 1) rows and takes the ordinary shuffle.
 
 Defined results: null text counts as empty (empty texts equal each other and texts of white space only); ties in
 length go to the smaller doc_id, a null doc_id loses against any other; rows that tie in everything are told
@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import claim, cut, table
+from .common import as_row, claim, cut, table
 
 COUNTERS = 1024
 
@@ -45,7 +45,11 @@ def misra_gries(keys, counters: int, summary: dict | None = None) -> dict:
 
 
 def frequent_candidates(digests: DataFrame, counters: int) -> DataFrame:
-    """At most ``counters`` digests, all those above rows / counters among them."""
+    """At most ``counters`` digests, all of over 2 * rows / (counters + 1) rows among them.
+
+    The summaries' counts of a digest add up to its rows less rows / (counters + 1) at most, and all counts add up to the rows at most; so
+    asking for a sum above rows / (counters + 1) loses none of those, and no more than ``counters`` can have one.
+    """
 
     def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         summary: dict = {}
@@ -55,7 +59,7 @@ def frequent_candidates(digests: DataFrame, counters: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(list(summary), pa.binary()), pa.array(list(summary.values()), pa.int64())], ["digest", "seen"])
 
     found = digests.mapInArrow(summarise, "digest binary, seen long").groupBy("digest").agg(F.sum("seen").alias("seen"))
-    return found.orderBy(F.desc("seen"), "digest").limit(counters).select("digest")
+    return found.filter(F.col("seen") * (counters + 1) > digests.count()).select("digest")
 
 
 def best(n: str = "n_points", doc: str = "doc_id", row: str = "row_id"):
@@ -109,12 +113,13 @@ def drop_exact_duplicates(docs: DataFrame, counters: int = COUNTERS) -> DataFram
         .select(F.col("digest").alias("_digest"))
         .distinct()
     )
-    marked = docs.withColumn("_d", normalised_digest(F.coalesce("text", F.lit("")))).withColumn("_l", F.length(F.coalesce("text", F.lit(""))))
-    stay = marked.join(keys, (F.col("_d") == F.col("_digest")) & F.col("doc_id").eqNullSafe(F.col("_doc_id")) & (F.col("_l") == F.col("_n")), "left_semi")
+    text = F.coalesce("text", F.lit(""))
+    marked = docs.select(as_row(docs), F.col("doc_id").alias("_id"), normalised_digest(text).alias("_d"), F.length(text).alias("_l"))
+    stay = marked.join(keys, (F.col("_d") == F.col("_digest")) & F.col("_id").eqNullSafe(F.col("_doc_id")) & (F.col("_l") == F.col("_n")), "left_semi")
     if not tied.isEmpty():
         single = stay.join(tied, F.col("_d") == F.col("_digest"), "left_anti")
         stay = single.unionByName(stay.join(tied, F.col("_d") == F.col("_digest"), "left_semi").dropDuplicates(["_d"]))
-    return stay.select(*docs.columns)
+    return stay.select("row.*")
 
 
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,7 +5,7 @@ in which every linked pair meets: two that differ in at most 3 bits agree on one
 Inside a bucket the Hamming distances to fixed reference fingerprints form a pivot table; by the triangle inequality a
 linked pair differs by at most ``max_bits`` in every coordinate, so pairs are discarded by their maximum coordinate
 difference and only survivors are verified. A bucket above ``bucket_limit`` is split by the same rule on its
-remaining bits (4 parts again, three levels). A bucket reports a spanning forest of its links, never all pairs; links form
+remaining bits (4 parts again, ``LEVELS`` levels, after which a bucket's fingerprints agree on 48 bits). A bucket reports a spanning forest of its links, never all pairs; links form
 components by rounds of large-star and small-star contraction.
 
 Defined results: null and word-less texts have fingerprint zero and link like any other; rows of one fingerprint
@@ -25,12 +25,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import claim, cut, table
+from .common import as_row, claim, cut, table
 
 MAX_BITS = 3
 PIVOTS = 16
 BUCKET_LIMIT = 4096
 SEED = 42
+LEVELS = 5
 _FULL = (1 << 64) - 1
 
 
@@ -124,12 +125,12 @@ def fingerprint_links(prints: DataFrame, max_bits: int = MAX_BITS, pivots: int =
         raise ValueError("the routing into 4 parts is exact up to 3 differing bits")
     waiting = prints.select("fp", F.col("fp").alias("rest"), F.lit(0).cast("long").alias("bucket"))
     ready, width = None, 64
-    for level in range(3):
+    for level in range(LEVELS):
         part = width // 4
         mask = F.lit((1 << part) - 1).cast("long")
         keyed = waiting.withColumn("part", F.explode(F.array(*[F.lit(i) for i in range(4)])))
         low = F.expr(f"rest & (shiftleft(1L, part * {part}) - 1L)")
-        high = F.expr(f"if(part = 3, 0L, shiftrightunsigned(rest, (part + 1) * {part}) & {(1 << (width - part)) - 1}L)")
+        high = F.expr(f"if((part + 1) * {part} = {width}, 0L, shiftrightunsigned(rest, (part + 1) * {part}) & {(1 << (width - part)) - 1}L)")
         keyed = keyed.select(
             "fp",
             F.xxhash64(F.lit(level), "bucket", "part", F.expr(f"shiftrightunsigned(rest, part * {part})").bitwiseAND(mask)).alias("bucket"),
@@ -138,7 +139,7 @@ def fingerprint_links(prints: DataFrame, max_bits: int = MAX_BITS, pivots: int =
             high.alias("high"),
         ).withColumn("rest", F.expr(f"shiftleft(high, part * {part}) | low")).select("fp", "rest", "bucket")
         width -= part
-        if level == 2:
+        if level == LEVELS - 1:
             ready = keyed if ready is None else ready.unionByName(keyed)
             break
         crowded = cut(keyed.groupBy("bucket").count().filter(F.col("count") > bucket_limit).select("bucket"))
@@ -195,12 +196,12 @@ def drop_near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS, pivots: int
     stay = cut(best.select(F.col("b.doc_id").alias("_id"), F.col("b.hash").alias("_hash")).distinct())
     same = F.col("doc_id").eqNullSafe(F.col("_id"))
     tied = cut(rows.join(stay, same & (F.col("hash") == F.col("_hash")), "left_semi").groupBy("doc_id", "hash").count().filter("count > 1").select(F.col("doc_id").alias("_id"), F.col("hash").alias("_hash")))
-    marked = docs.withColumn("_h", text_hash)
-    on = same & (F.col("_h") == F.col("_hash"))
+    marked = docs.select(as_row(docs), F.col("doc_id").alias("_doc"), text_hash.alias("_h"))
+    on = F.col("_doc").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_hash"))
     kept = marked.join(stay, on, "left_semi")
     if not tied.isEmpty():
-        kept = kept.join(tied, on, "left_anti").unionByName(kept.join(tied, on, "left_semi").dropDuplicates(["doc_id", "_h"]))
-    return kept.select(*docs.columns)
+        kept = kept.join(tied, on, "left_anti").unionByName(kept.join(tied, on, "left_semi").dropDuplicates(["_doc", "_h"]))
+    return kept.select("row.*")
 
 
 def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

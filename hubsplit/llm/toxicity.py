@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import claim, held_out, table
+from .common import as_row, claim, held_out, table
 
 BUCKETS = 1 << 16
 DIM, FILTERS, WIDTHS = 8, 6, (1, 2, 3)
@@ -232,7 +232,7 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> Mod
     def ids(text: pd.Series) -> pd.Series:
         return pd.Series([word_ids(t).tobytes() for t in text], dtype=object)
 
-    rows = docs.join(picked, "doc_id").select("toxic", "lang", (F.xxhash64("doc_id") % 5 == 0).alias("back"), ids("text").alias("ids")).collect()
+    rows = docs.select("doc_id", "lang", "text").join(picked, "doc_id").select("toxic", "lang", (F.xxhash64("doc_id") % 5 == 0).alias("back"), ids("text").alias("ids")).collect()
     rows.sort(key=lambda r: (r["toxic"], bytes(r["ids"])))
     y = np.array([r["toxic"] for r in rows], np.int64)
     words = [np.frombuffer(r["ids"], np.int64) for r in rows]
@@ -270,8 +270,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS)
     limit = F.lit(THRESHOLD)
     for lang, own in sorted(model.thresholds.items()):
         limit = F.when(F.col("lang") == lang, own).otherwise(limit)
-    row = F.struct(*docs.columns)
-    marked = scored(docs.select("text", row.alias("row"), limit.alias("limit")), model)
+    marked = scored(docs.select("text", as_row(docs), limit.alias("limit")), model)
     return marked.filter("score < limit").select("row.*")
 
 

@@ -395,6 +395,35 @@ def test_empty_tables(spark):
         assert out.count() == 0
 
 
+def test_stages_keep_columns_that_look_like_work_columns(spark):
+    names = ["_d", "_l", "_n", "_digest", "_stay", "_h", "_hash", "_id", "_doc", "_doc_id", "_text_hash", "digest", "fp", "score", "row", "row_id", "a.b", "tick`s", "text_hash", "contaminated", "predicted", "lang", "toxic", "back", "limit"]
+    rng = random.Random(5)
+    texts = [words_text(rng, 40) for _ in range(6)]
+    rows = [(i, texts[i % 6] if i < 9 else None, *[f"{n}{i}" for n in names]) for i in range(11)]
+    schema = "doc_id long, text string, " + ", ".join(f"`{n.replace('`', '``')}` string" for n in names)
+    df = spark.createDataFrame(rows, schema)
+    items = spark.createDataFrame([(1, texts[5])], "item_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(6)], "doc_id long, toxic int")
+    kept = {
+        "exact": (exact_dedup.drop_exact_duplicates(df), {0, 1, 2, 3, 4, 5, 9}),
+        "near": (near_dedup.drop_near_duplicates(df), {0, 1, 2, 3, 4, 5, 9}),
+        "clean": (decontamination.drop_contaminated(df, items), {0, 1, 2, 3, 4, 6, 7, 8, 9, 10}),
+        "toxic": (toxicity.drop_toxic(df, labels), None),
+    }
+    for out, ids in kept.values():
+        assert out.columns == df.columns
+        found = {r["doc_id"]: tuple(r) for r in out.collect()}
+        assert (ids is None or set(found) == ids) and all(found[i] == rows[i] for i in found)
+    assert packing.pack(df).agg(F.countDistinct("doc_id")).first()[0] == 11
+
+
+def test_every_frequent_digest_is_a_candidate(spark):
+    rows = [(bytes([i % 7 if i < 700 else i % 251]),) for i in range(2000)]
+    got = {bytes(r[0]) for r in exact_dedup.frequent_candidates(spark.createDataFrame(rows, "digest binary").repartition(9), 20).collect()}
+    count = collections.Counter(r[0] for r in rows)
+    assert {k for k, n in count.items() if n > 2 * 2000 / 21} <= got and len(got) <= 20
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline
 
