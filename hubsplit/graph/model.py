@@ -7,12 +7,21 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.lineage import cut
+
 
 @dataclass
 class Graph:
     """edges (src, dst), distinct. Vertices without any edge don't exist."""
 
     edges: DataFrame
+    settled: bool = False
+
+    def settle(self) -> Graph:
+        """Cuts the edges from their lineage once: layouts read them several times, and deriving them may be costly."""
+        if not self.settled:
+            self.edges, self.settled = cut(self.edges), True
+        return self
 
     @classmethod
     def from_edges(cls, edges: DataFrame, *, dedupe: bool = True, drop_self_loops: bool = False) -> Graph:

@@ -58,6 +58,7 @@ class HubSplit:
     @classmethod
     def build(cls, g: Graph, h: int, threshold: float = THRESHOLD, max_blocks: int | None = None, admit: bool = True) -> HubSplit:
         """max_blocks None: every vertex with an edge into it is a candidate."""
+        g.settle()
         ranks = cut(rank_hubs(g, limit_of(h, max_blocks)))
         if not admit:
             blocks = -(-ranks.count() // h) if max_blocks is None else max_blocks
@@ -93,10 +94,21 @@ class HubSplit:
 
 
 def layout_stats(g: Graph, layout: HubSplit) -> DataFrame:
-    e = g.edges.agg(F.count(F.lit(1)).alias("e"))
-    f = layout.flipped.agg(F.count(F.lit(1)).alias("flipped_edges"))
-    d = layout.hubs.agg(F.count(F.lit(1)).alias("n_hubs"), F.min("deg").alias("min_hub_deg"))
-    c = classify(g, layout.hubs, layout.h * layout.blocks).agg(F.count(F.lit(1)).alias("v"), F.count_if(F.col("cls") == FEEDER).alias("feeders"), F.count_if(F.col("cls") == FRINGE).alias("fringe"))
-    m = layout.sparse.groupBy("dst").count().agg(F.coalesce(F.max("count"), F.lit(0)).alias("sparse_max_in"))
-    out = e.crossJoin(f).crossJoin(d).crossJoin(c).crossJoin(m)  # five single rows
-    return out.select(F.lit(layout.blocks).cast("long").alias("n_blocks"), "*")
+    """Counts of the layout, from one grouping of the ends of all edges by vertex."""
+    hubs = layout.hubs.select(F.col("id").alias("dst"), "hub_rank")
+    known = g.edges.join(sized(hubs, layout.h * layout.blocks), "dst", "left")
+    hub = F.col("hub_rank").isNotNull()
+    ends = F.array(F.struct(F.col("src").alias("id"), F.lit(0).alias("deg"), hub.alias("feeds"), F.lit(False).alias("hub")), F.struct(F.col("dst").alias("id"), F.lit(1).alias("deg"), F.lit(False).alias("feeds"), hub.alias("hub")))
+    v = known.select(F.explode(ends).alias("x")).select("x.*").groupBy("id").agg(F.sum("deg").alias("deg"), F.bool_or("feeds").alias("feeds"), F.bool_or("hub").alias("hub"))
+    none = F.lit(0).cast("long")
+    return v.agg(
+        F.lit(layout.blocks).cast("long").alias("n_blocks"),
+        F.coalesce(F.sum("deg"), none).alias("e"),
+        F.coalesce(F.sum(F.when(F.col("hub"), F.col("deg"))), none).alias("flipped_edges"),
+        F.count_if("hub").alias("n_hubs"),
+        F.min(F.when(F.col("hub"), F.col("deg"))).alias("min_hub_deg"),
+        F.count(F.lit(1)).alias("v"),
+        F.count_if(~F.col("hub") & F.col("feeds")).alias("feeders"),
+        F.count_if(~F.col("hub") & ~F.col("feeds")).alias("fringe"),
+        F.coalesce(F.max(F.when(~F.col("hub"), F.col("deg"))), none).alias("sparse_max_in"),
+    )

@@ -6,13 +6,17 @@ import itertools
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..graph.model import Graph, degrees
+from ..plans.lineage import cut
 
 #: Fixed defaults: bytes of the private cache level that holds the hub values, bytes of a value, share of the first block's sources.
 BUFFER_BYTES, VALUE_BYTES, THRESHOLD = 1 << 20, 8, 0.5
-#: Hub tables are broadcast up to this many rows; the product of hubs per block and blocks is checked against it.
-MAX_BROADCAST_HUBS = 4_000_000
+#: Hub tables are broadcast up to this size; an id that is no number counts as ID_BYTES.
+MAX_BROADCAST_BYTES, ID_BYTES = 64 << 20, 1024
+#: Up to so many rows the ranking is a top-k on the driver; beyond, a cut in the histogram of degrees and a sort in ranges.
+MAX_TOP = 10_000
 
 
 def hubs_per_block(buffer_bytes: int = BUFFER_BYTES, value_bytes: int = VALUE_BYTES) -> int:
@@ -20,21 +24,36 @@ def hubs_per_block(buffer_bytes: int = BUFFER_BYTES, value_bytes: int = VALUE_BY
 
 
 def rank_hubs(g: Graph, limit: int | None, rank_by: str = "in") -> DataFrame:
-    """id, deg, hub_rank of the ``limit`` vertices of highest degree (ties: smaller id). A bounded top-k, no total sort; None ranks all by a sort in ranges."""
+    """id, deg, hub_rank of the ``limit`` vertices of highest degree (ties: smaller id); None ranks all.
+
+    A small limit is a top-k. For others a histogram of degrees gives the least degree that can be among them, and those above it are sorted in ranges.
+    """
     if rank_by == "in":
         deg = g.edges.groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("deg"))
     else:
         deg = degrees(g).select("id", F.col({"out": "out_deg", "total": "total_deg"}[rank_by]).alias("deg")).filter("deg > 0")
-    if limit is None:
+    if limit is None or limit > MAX_TOP:
         from .builder import dense_numbers
 
-        return dense_numbers(deg.withColumn("_d", -F.col("deg")), "hub_rank", "_d", "id").select("id", "deg", "hub_rank")
+        if limit is not None:
+            deg, room, least = cut(deg), limit, 0
+            level = F.floor(F.log2("deg") * 64).cast("int")
+            for r in deg.groupBy(level.alias("level")).count().orderBy(F.desc("level")).collect():  # a few thousand levels at most
+                least = r["level"]
+                room -= r["count"]
+                if room <= 0:
+                    break
+            deg = deg.filter(level >= least)
+        ranked = dense_numbers(deg.withColumn("_d", -F.col("deg")), "hub_rank", "_d", "id").select("id", "deg", "hub_rank")
+        return ranked if limit is None else ranked.filter(F.col("hub_rank") < limit)
     top = deg.orderBy(F.desc("deg"), "id").limit(limit)
     return top.select("id", "deg", (F.row_number().over(Window.orderBy(F.desc("deg"), "id")) - 1).cast("long").alias("hub_rank"))
 
 
 def sized(hubs: DataFrame, rows: int | None) -> DataFrame:
-    return F.broadcast(hubs) if rows is not None and rows <= MAX_BROADCAST_HUBS else hubs
+    """A broadcast where ``rows`` rows of the table stay below the bound; else the join shuffles."""
+    width = sum(8 if isinstance(f.dataType, T.NumericType) else ID_BYTES for f in hubs.schema.fields)
+    return F.broadcast(hubs) if rows is not None and rows * width <= MAX_BROADCAST_BYTES else hubs
 
 
 def limit_of(h: int, max_blocks: int | None) -> int | None:

@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections import OrderedDict
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..graph.model import Graph
 from ..layout.builder import HubSplit
 
 
@@ -89,3 +90,23 @@ def shuffle_model(layout: HubSplit, partitions: int = 8) -> DataFrame:
     return costs.agg(
         F.sum(F.when(hub, F.col("r_dst")).otherwise(F.col("r_src"))).alias("hubsplit_rows"), F.sum("r_src").alias("pull_rows_bound"), F.sum("r_dst").alias("push_rows_bound"), F.sum("edges").alias("atomic_rows")
     )
+
+
+def engine_rows(g: Graph, hubs: int, partitions: int = 8) -> DataFrame:
+    """(engine, exchanged): rows that cross the exchange of an iteration, for a graph of dense ids whose first ``hubs`` vertices are hubs."""
+    ps, pd, hub = F.pmod("src", F.lit(partitions)), F.pmod("dst", F.lit(partitions)), F.col("dst") < hubs
+
+    def different(group: Column | None, *of) -> Column:
+        return F.count_distinct(*[F.when(group, c) for c in of]) if group is not None else F.count_distinct(*of)
+
+    c = g.edges.agg(F.count(F.lit(1)).alias("e"), different(None, "src", pd).alias("r_src"), different(None, "dst", ps).alias("r_dst"), different(hub, F.col("dst"), ps).alias("h_dst"), different(~hub, F.col("src"), pd).alias("s_src"), different(~hub, F.col("dst"), ps).alias("s_dst"))
+    made = {"pull_naive": "e", "pull_routed": "r_src", "push_buffer": "r_dst", "push_atomic": "e", "hubsplit": "h_dst + s_src", "dense": "h_dst + s_dst"}
+    return c.select(F.explode(F.array(*[F.struct(F.lit(k).alias("engine"), F.expr(x).alias("exchanged")) for k, x in made.items()])).alias("x")).select("x.*")
+
+
+def vec_diff(a: DataFrame, b: DataFrame) -> DataFrame:
+    """(n, l1, largest): distance of two vectors (id, val); an id that one lacks counts as 0 there."""
+    both = a.select("id", "val", F.lit(1).alias("sign")).unionByName(b.select("id", "val", F.lit(-1).alias("sign")))
+    gap = F.abs("gap")
+    each = both.groupBy("id").agg(F.sum(F.col("val") * F.col("sign")).alias("gap"))
+    return each.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(gap), F.lit(0)).alias("l1"), F.coalesce(F.max(gap), F.lit(0)).alias("largest"))

@@ -33,7 +33,7 @@ def build_time(g: Graph, h: int, **options) -> tuple[HubSplit, float]:
     return layout, time.perf_counter() - began
 
 
-def phase_breakdown(layout: HubSplit, vec: DataFrame, partitions: int = 64) -> dict[str, float]:
+def phase_breakdown(layout: HubSplit, vec: DataFrame, partitions: int | None = None) -> dict[str, float]:
     """Seconds of the push and pull phases as actions of their own, and the share of push."""
     a = seconds(lambda: push(layout.flipped.select("src", "dst"), vec))
     b = seconds(lambda: pull(layout.sparse, vec, "routed", partitions=partitions))

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..algos import iterative
 from ..graph import model
 from ..graph.model import Graph
+from ..kernel.dense import DenseHubSplit
 from ..kernel.engines import ENGINES, direction_costs, push
 from ..layout import builder, hubs
 from ..layout.builder import HubSplit
@@ -38,9 +39,9 @@ def layout_of(g: Graph, name: str) -> HubSplit:
     return HubSplit.build(g, h, max_blocks=most)
 
 
-def base_sql(name: str, threshold: float = 0.5) -> str:
+def base_sql(name: str, threshold: float = 0.5, size: tuple[int, int | None] | None = None) -> str:
     """CTEs shared by the oracles: e, v, deg, ranks, he, hv, adm, fb, hubs, cls, vec."""
-    h, most = sizes(name)
+    h, most = size or sizes(name)
     cap = "" if most is None else f" QUALIFY hub_rank < {h * most}"
     return f"""WITH e AS ({registry.edges_sql(name.removeprefix(WHOLE))}),
 v AS (SELECT src AS id FROM e UNION SELECT dst FROM e),
@@ -83,6 +84,25 @@ def _admission(g: Graph, h: int, most: int | None) -> DataFrame:
 SPMV = "SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN vec ON src = vec.id GROUP BY dst"
 
 
+#: Exchange rows of an iteration by engine, over 8 partitions of new ids.
+_ENGINE_ROWS = """, x AS (SELECT a.new_id AS s, b.new_id AS d, b.cls = 0 AS hub FROM e JOIN map a ON a.old_id = src JOIN map b ON b.old_id = dst),
+c AS (SELECT count(*) AS e, count(DISTINCT (s, d % 8)) AS r_src, count(DISTINCT (d, s % 8)) AS r_dst, count(DISTINCT (d, s % 8)) FILTER (hub) AS h_dst, count(DISTINCT (s, d % 8)) FILTER (NOT hub) AS s_src, count(DISTINCT (d, s % 8)) FILTER (NOT hub) AS s_dst FROM x)
+SELECT unnest(['pull_naive', 'pull_routed', 'push_buffer', 'push_atomic', 'hubsplit', 'dense']) AS engine, unnest([e, r_src, r_dst, e, h_dst + s_src, h_dst + s_dst]) AS exchanged FROM c"""
+
+
+def _class_order(g: Graph, lay: HubSplit) -> DataFrame:
+    return builder.relabel(builder.classify(g, lay.hubs, lay.h * lay.blocks)).select("old_id", "new_id")
+
+
+def len_hubs(g: Graph, name: str) -> int:
+    return layout_of(g, name).hubs.count()
+
+
+def _dense(g: Graph, name: str) -> DataFrame:
+    engine = DenseHubSplit(g.settle(), layout_of(g, name))
+    return engine.to_old(engine(engine.to_new(_vec(g))))
+
+
 def _register(name: str) -> None:
     h, most = sizes(name)
     limit = hubs.limit_of(h, most)
@@ -100,6 +120,9 @@ def _register(name: str) -> None:
     add("block_admission", "SELECT block, hv, admitted FROM adm", lambda s, d: _admission(open_(s, d), h, most))
     add("layout_stats", "SELECT (SELECT n FROM fb) AS n_blocks, (SELECT count(*) FROM e) AS e, (SELECT count(*) FROM fl) AS flipped_edges, (SELECT count(*) FROM hubs) AS n_hubs, (SELECT min(deg) FROM hubs) AS min_hub_deg, count(*) AS v, count(*) FILTER (cls = 1) AS feeders, count(*) FILTER (cls = 2) AS fringe, coalesce((SELECT max(c) FROM (SELECT count(*) AS c FROM sp GROUP BY dst)), 0) AS sparse_max_in FROM cls", lambda s, d: builder.layout_stats(g := open_(s, d), layout_of(g, name)))
     add("spmv_hubsplit", SPMV, lambda s, d: ENGINES["hubsplit"]((g := open_(s, d)).edges, layout_of(g, name), _vec(g)))
+    if not name.startswith(WHOLE):
+        add("spmv_dense", SPMV, lambda s, d: _dense(open_(s, d), name))
+        add("engine_rows", _ENGINE_ROWS, lambda s, d: locality.engine_rows(simple.relabelled(g := open_(s, d), _class_order(g, layout_of(g, name))), len_hubs(g, name)))
 
 
 for _name in registry.GRAPHS:
@@ -135,7 +158,7 @@ def _detail(name: str) -> None:
     add("pull_phase", "SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM sp JOIN vec ON src = vec.id GROUP BY dst", lambda s, d: ENGINES["pull_routed"](layout_of(g := open_(s, d), name).sparse, None, _vec(g)))
     for engine in ENGINES:
         if engine != "hubsplit":
-            add(f"spmv_{engine}", SPMV, lambda s, d, engine=engine: ENGINES[engine]((g := open_(s, d)).edges, None, _vec(g)))
+            add(f"spmv_{engine}", SPMV, lambda s, d, engine=engine: ENGINES[engine]((g := open_(s, d)).edges, layout_of(g, name) if engine == "planned" else None, _vec(g)))
     add("spmv_power3", ", p1 AS (SELECT dst AS id, CAST(count(*) AS BIGINT) AS val FROM e GROUP BY dst), p2 AS (SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN p1 ON src = id GROUP BY dst), p3 AS (SELECT dst AS id, CAST(sum(val) AS BIGINT) AS val FROM e JOIN p2 ON src = id GROUP BY dst) SELECT * FROM p3", lambda s, d: _power(open_(s, d), name))
     for engine in ("hubsplit", "pull_naive", "pull_routed", "push_atomic", "segmented") if not name.startswith(WHOLE) else ():
         query(f"pagerank_fixed_{engine}_{name}", _pagerank_sql(name, 3))(lambda s, d, engine=engine: _pagerank(open_(s, d), name, engine))
@@ -165,8 +188,11 @@ def _power(g: Graph, name: str) -> DataFrame:
 
 
 def _pagerank(g: Graph, name: str, engine: str, iterations: int = 3) -> DataFrame:
-    lay = layout_of(g, name) if engine == "hubsplit" else None
-    return iterative.pagerank_fixed(g, lambda v: ENGINES[engine](g.edges, lay, v), iterations)
+    if engine == "hubsplit":
+        dense = DenseHubSplit(g.settle(), layout_of(g, name))
+        out = iterative.pagerank_fixed(simple.relabelled(g, dense.map), dense, iterations)
+        return out.join(dense.map, out["id"] == dense.map["new_id"]).select(F.col("old_id").alias("id"), "rank")
+    return iterative.pagerank_fixed(g.settle(), lambda v: ENGINES[engine](g.edges, None, v), iterations)
 
 
 for _name in MAIN:
@@ -281,9 +307,7 @@ for _h in (8, 128, 256, 512):  # the published ratios of buffer sizes, around 25
         g = graph(spark, sf_dir, "word_next")
         return builder.layout_stats(g, HubSplit.build(g, h, max_blocks=8))
 
-    HUBS["_sweep"] = (_h, 8)
-    registry.SQL["_sweep"] = registry.SQL["word_next"]
-    query(f"buffer_sweep_{_h}", base_sql("_sweep") + "SELECT (SELECT n FROM fb) AS n_blocks, (SELECT count(*) FROM e) AS e, (SELECT count(*) FROM fl) AS flipped_edges, (SELECT count(*) FROM hubs) AS n_hubs, (SELECT min(deg) FROM hubs) AS min_hub_deg, count(*) AS v, count(*) FILTER (cls = 1) AS feeders, count(*) FILTER (cls = 2) AS fringe, coalesce((SELECT max(c) FROM (SELECT count(*) AS c FROM sp GROUP BY dst)), 0) AS sparse_max_in FROM cls")(_sweep)
+    query(f"buffer_sweep_{_h}", base_sql("word_next", size=(_h, 8)) + "SELECT (SELECT n FROM fb) AS n_blocks, (SELECT count(*) FROM e) AS e, (SELECT count(*) FROM fl) AS flipped_edges, (SELECT count(*) FROM hubs) AS n_hubs, (SELECT min(deg) FROM hubs) AS min_hub_deg, count(*) AS v, count(*) FILTER (cls = 1) AS feeders, count(*) FILTER (cls = 2) AS fringe, coalesce((SELECT max(c) FROM (SELECT count(*) AS c FROM sp GROUP BY dst)), 0) AS sparse_max_in FROM cls")(_sweep)
 for _t in (25, 50, 75):
 
     def _threshold(spark: SparkSession, sf_dir: str, t: int = _t) -> DataFrame:
