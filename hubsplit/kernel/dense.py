@@ -37,25 +37,62 @@ def _neutral(agg: str, kind: np.dtype):
     return np.iinfo(kind).max if agg == "min" else np.iinfo(kind).min
 
 
-def _scatter(hubs: int, agg: str):
-    """Rows (hubs, rest, val) -> (id, val): the task's sums for hubs, once, and batch-wise sums for the rest."""
+def _ids(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """All ids of a column of packed lists, and the length of each list; no copy."""
+    width = np.dtype(kind).itemsize
+    ends = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1] // width
+    data = column.buffers()[2]
+    flat = np.frombuffer(data, kind, count=int(ends[-1])) if data is not None and ends[-1] else np.empty(0, kind)
+    return flat[ends[0] :], np.diff(ends)
+
+
+def _pack(kind: type):
+    """Rows (src, hubs, rest) with both lists as bytes, which travel to the kernel as they are."""
+
+    def packed(column: pa.Array) -> pa.Array:
+        ids = np.ascontiguousarray(column.flatten().to_numpy().astype(kind))
+        ends = (column.offsets.to_numpy() - column.offsets[0].as_py()) * ids.itemsize
+        return pa.Array.from_buffers(pa.binary(), len(column), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(ids)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), packed(batch.column(1)), packed(batch.column(2))], ["src", "hubs", "rest"])
+
+    return run
+
+
+def _scatter(hubs: int, agg: str, kind: type, hold: int = 1 << 20):
+    """Rows (hubs, rest, val) -> (id, val): the task's sums for hubs, once, and sums for the rest over ``hold`` edges at a time."""
     of = _OF[agg]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         buffer, touched = None, np.zeros(hubs, bool)
+        held: list[tuple] = []
+        waiting = 0
+
+        def summed() -> pa.RecordBatch:
+            ids, vals = (np.concatenate(x) for x in zip(*held, strict=True))
+            order = np.argsort(ids)
+            at = ids[order]
+            first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+            return pa.RecordBatch.from_arrays([pa.array(at[first].astype(np.int64)), pa.array(of.reduceat(vals[order], first))], ["id", "val"])
+
         for batch in batches:
             val = batch.column(2).to_numpy()
             if buffer is None:
                 buffer = np.full(hubs, _neutral(agg, val.dtype), val.dtype)
-            ids = [batch.column(c).flatten().to_numpy() for c in (0, 1)]
-            vals = [np.repeat(val, np.diff(batch.column(c).offsets.to_numpy())) for c in (0, 1)]
-            of.at(buffer, ids[0], vals[0])
-            touched[ids[0]] = True
-            if len(ids[1]):
-                order = np.argsort(ids[1], kind="stable")
-                at = ids[1][order]
-                first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-                yield pa.RecordBatch.from_arrays([pa.array(at[first]), pa.array(of.reduceat(vals[1][order], first))], ["id", "val"])
+            ids, n = _ids(batch.column(0), kind)
+            of.at(buffer, ids, np.repeat(val, n))
+            touched[ids] = True
+            ids, n = _ids(batch.column(1), kind)
+            if len(ids):
+                held.append((ids, np.repeat(val, n)))
+                waiting += len(ids)
+            if waiting >= hold:
+                yield summed()
+                held, waiting = [], 0
+        if waiting:
+            yield summed()
         if buffer is not None:
             used = np.flatnonzero(touched)
             yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(buffer[used])], ["id", "val"])
@@ -77,7 +114,8 @@ class DenseHubSplit:
         hub = F.col("d") < self.n_hubs
         rows = edges.groupBy(F.col("s").alias("src"), F.expr(f"d div {STRETCH}").alias("stretch")).agg(F.collect_list(F.when(hub, F.col("d"))).alias("hubs"), F.collect_list(F.when(~hub, F.col("d"))).alias("rest"))
         parts = partitions or parts_for(g.edges.count(), int(spark.conf.get("spark.sql.shuffle.partitions")))
-        self.rows = rows.repartition(parts, "src").select("src", "hubs", "rest").persist()
+        self.kind = np.int32 if self.map.count() < 1 << 31 else np.int64
+        self.rows = rows.select("src", "hubs", "rest").mapInArrow(_pack(self.kind), "src long, hubs binary, rest binary").repartition(parts, "src").persist()
 
     def __call__(self, vec: DataFrame, agg: str = "sum") -> DataFrame:
         kind = vec.schema["val"].dataType
@@ -85,8 +123,8 @@ class DenseHubSplit:
             kind, vec = T.LongType(), vec.withColumn("val", F.col("val").cast("long"))
         # a hash join where the rows lie: only the values move, and not even they when they come from the iteration before
         sent = self.rows.join(vec.select(F.col("id").alias("src"), "val").hint("shuffle_hash"), "src")
-        partial = sent.select("hubs", "rest", "val").mapInArrow(_scatter(self.n_hubs, agg), f"id long, val {kind.simpleString()}")
-        return partial.groupBy("id").agg({"sum": F.sum, "min": F.min, "max": F.max}[agg]("val").alias("val"))
+        partial = sent.select("hubs", "rest", "val").mapInArrow(_scatter(self.n_hubs, agg, self.kind), f"id long, val {kind.simpleString()}")
+        return partial.repartition("id").groupBy("id").agg({"sum": F.sum, "min": F.min, "max": F.max}[agg]("val").alias("val"))
 
     def to_new(self, vec: DataFrame) -> DataFrame:
         return vec.join(self.map, vec["id"] == self.map["old_id"]).select(F.col("new_id").alias("id"), "val")

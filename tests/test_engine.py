@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from hubsplit.algos import iterative
 from hubsplit.graph.model import Graph, degrees
 from hubsplit.kernel import variants
+from hubsplit.kernel.dense import DenseHubSplit
 from hubsplit.kernel.engines import ENGINES, PreparedHubSplit
 from hubsplit.layout import builder, hubs
 from hubsplit.layout.builder import HubSplit
@@ -99,11 +100,36 @@ def test_engines_agree_with_dense_product(spark, shape):
     for name, engine in ENGINES.items():
         assert values(engine(g.edges, lay, frame_vec)) == want, name
     assert values(PreparedHubSplit(lay, 4)(frame_vec)) == want
+    dense = DenseHubSplit(g, lay, 3)
+    new = dense.to_new(frame_vec)
+    assert values(dense.to_old(dense(new))) == want
+    assert values(dense.to_old(dense(new.withColumn("val", F.col("val") / 2)))) == {k: v / 2 for k, v in want.items()}
+    for agg, of in (("min", min), ("max", max)):
+        assert values(dense.to_old(dense(new, agg))) == {b: of(int(vec[a]) for a in range(n) if matrix[a, b]) for b in want}
+    dense.unpersist()
     assert lay.flipped.select("src", "dst").unionByName(lay.sparse).exceptAll(g.edges).isEmpty()
     worst = lay.sparse.groupBy("dst").count().agg(F.max("count")).first()[0] or 0
     assert worst <= lay.hubs.agg(F.min("deg")).first()[0]
 
 
+def test_large_rankings_need_no_top_k_on_the_driver(spark, monkeypatch):
+    rng = random.Random(8)
+    g = Graph.from_edges(frame(spark, [(rng.randrange(60), rng.randrange(40)) for _ in range(400)]))
+    small = hubs.rank_hubs(g, 25)
+    monkeypatch.setattr(hubs, "MAX_TOP", 10)
+    large = hubs.rank_hubs(g, 25)
+    assert sorted(small.collect()) == sorted(large.collect())
+    assert "TakeOrderedAndProject" in small._jdf.queryExecution().executedPlan().toString()
+    assert "TakeOrderedAndProject" not in large._jdf.queryExecution().executedPlan().toString()
+
+
+def test_only_tables_of_known_size_are_broadcast(spark):
+    table = spark.createDataFrame([("a", 1)], "id string, hub_rank long")
+    hint = lambda df: "broadcast" in df._jdf.queryExecution().logical().toString().lower()
+    assert hint(hubs.sized(table, 60_000)) and not hint(hubs.sized(table, 70_000)) and not hint(hubs.sized(table, None))
+    assert hint(hubs.sized(table.select("hub_rank"), 8_000_000)) and not hint(hubs.sized(table.select("hub_rank"), 9_000_000))
+
+
 def test_empty_graph(spark):
     g = Graph.from_edges(frame(spark, []))
     lay = HubSplit.build(g, 2, max_blocks=2)
