@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph.model import Graph
+from ..layout.hubs import MAX_TOP, rank_hubs, sized
+from ..operators.vectors import vector_max, vector_sum
 from ..plans.lineage import cut
 
 Engine = Callable[[DataFrame], DataFrame]
@@ -134,6 +136,35 @@ def triangle_count(g: Graph) -> DataFrame:
     return wedges.join(und, ["a", "b"]).agg(F.count(F.lit(1)).alias("triangles"))
 
 
+def triangle_count_hubs(g: Graph, n_hubs: int) -> DataFrame:
+    """As triangle_count, split at the ``n_hubs`` vertices of highest undirected degree: a wedge that ends in two hubs is closed by
+    a look-up among the edges between hubs, which are broadcast where their number is small, so only the other wedges are shuffled."""
+    und = cut(g.edges.filter("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct())
+    deg = und.select(F.explode(F.array("a", "b")).alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("d"))
+    hubs = cut(deg.orderBy(F.desc("d"), "id").limit(n_hubs)) if n_hubs <= MAX_TOP else rank_hubs(Graph(und.select(F.col("a").alias("src"), F.col("b").alias("dst")).union(und.select("b", "a"))), n_hubs).select("id", F.col("deg").alias("d"))
+    known = deg.join(sized(hubs.select("id", F.lit(True).alias("hub")), n_hubs), "id", "left").select("id", "d", F.coalesce("hub", F.lit(False)).alias("hub"))
+    d = und.join(known.select(F.col("id").alias("a"), F.col("d").alias("da"), F.col("hub").alias("ha")), "a").join(known.select(F.col("id").alias("b"), F.col("d").alias("db"), F.col("hub").alias("hb")), "b")
+    up = (F.col("da") < F.col("db")) | ((F.col("da") == F.col("db")) & (F.col("a") < F.col("b")))
+    end = lambda this, other: F.when(up, F.col(this)).otherwise(F.col(other))
+    out = cut(d.select(end("a", "b").alias("lo"), end("b", "a").alias("hi"), end("hb", "ha").alias("hub"), (F.col("ha") & F.col("hb")).alias("core")))
+    core = out.filter("core").select(F.least("lo", "hi").alias("a"), F.greatest("lo", "hi").alias("b"))
+    wedges = out.alias("x").join(out.alias("y"), F.col("x.lo") == F.col("y.lo")).filter("x.hi < y.hi").select(F.col("x.hi").alias("a"), F.col("y.hi").alias("b"), (F.col("x.hub") & F.col("y.hub")).alias("both"))
+    closed = wedges.filter("both").join(sized(core, core.count()), ["a", "b"], "left_semi").select(F.lit("hub").alias("way"))
+    rest = wedges.filter("not both").join(und, ["a", "b"], "left_semi").select(F.lit("rest").alias("way"))
+    return closed.unionByName(rest).agg(F.count(F.lit(1)).alias("triangles"), F.count_if(F.col("way") == "hub").alias("at_hubs"))
+
+
+def gnn_layer(g: Graph, features: DataFrame, dims: int, agg: str = "sum", weight: list[list[int]] | None = None, relu: bool = False) -> DataFrame:
+    """(id, vec): one layer of neural aggregation: in-neighbours' vectors (id, vec) summed, averaged or maximised place by place, times a
+    matrix (a row for each output), then cut off at 0 with ``relu``. Whole-number vectors keep whole numbers but for the mean."""
+    total = vector_max("vec", dims) if agg == "max" else vector_sum("vec", dims)
+    out = g.edges.join(features.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(total.alias("vec"), F.count(F.lit(1)).alias("n"))
+    at = [F.get("vec", F.lit(i)) / F.col("n") if agg == "mean" else F.get("vec", F.lit(i)) for i in range(dims)]
+    if weight is not None:
+        at = [sum((F.lit(w) * x for w, x in zip(row, at, strict=True)), F.lit(0)) for row in weight]
+    return out.select("id", F.array(*[F.greatest(x, F.lit(0)) if relu else x for x in at]).alias("vec"))
+
+
 def neighbour_mean(g: Graph, features: DataFrame, dims: int) -> DataFrame:
     """(id, pos, total, n): element-wise sums of in-neighbours' vectors (id, vec) - one layer of neural aggregation before its weights."""
     sums = [F.sum(F.get("vec", F.lit(i))).alias(f"s{i}") for i in range(dims)]

@@ -5,19 +5,25 @@ All give the same result; they differ in what crosses the network. vec: (id, val
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..layout.builder import HubSplit
 
 
-def _val(agg: str) -> Column:
-    return {"sum": F.sum, "min": F.min, "max": F.max}[agg]("val").alias("val")
+def _val(agg: str | Callable[[str], Column]) -> Column:
+    """How values meet: sum, min, max, or (of booleans), or any aggregate of a column, such as operators.vectors.vector_sum."""
+    return (agg if callable(agg) else {"sum": F.sum, "min": F.min, "max": F.max, "or": F.bool_or}[agg])("val").alias("val")
+
+
+def _weighted(sent: DataFrame, weight: Column | None) -> DataFrame:
+    return sent if weight is None else sent.withColumn("val", F.col("val") + weight)
 
 
-def _sent(edges: DataFrame, vec: DataFrame, weight: str | None = None) -> DataFrame:
-    out = edges.join(vec.select(F.col("id").alias("src"), "val"), "src")
-    return out.withColumn("val", F.col("val") + F.col(weight)) if weight else out
+def _sent(edges: DataFrame, vec: DataFrame, weight: Column | None = None) -> DataFrame:
+    return _weighted(edges.join(vec.select(F.col("id").alias("src"), "val"), "src"), weight)
 
 
 def parts_of(edges: DataFrame, partitions: int | None) -> int:
@@ -25,13 +31,13 @@ def parts_of(edges: DataFrame, partitions: int | None) -> int:
     return partitions or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
-def pull(edges: DataFrame, vec: DataFrame, variant: str = "routed", agg: str = "sum", partitions: int | None = None) -> DataFrame:
+def pull(edges: DataFrame, vec: DataFrame, variant: str = "routed", agg: str = "sum", partitions: int | None = None, weight: Column | None = None) -> DataFrame:
     """naive ships each edge's value; routed ships one copy of a value to each partition of destinations that needs it."""
     if variant == "naive":
-        return _sent(edges, vec).repartition("dst").groupBy(F.col("dst").alias("id")).agg(_val(agg))
+        return _sent(edges, vec, weight).repartition("dst").groupBy(F.col("dst").alias("id")).agg(_val(agg))
     placed = _placed(edges, parts_of(edges, partitions))
     shipped = placed.select("src", "part").distinct().join(vec.select(F.col("id").alias("src"), "val"), "src")
-    return placed.join(shipped, ["part", "src"]).groupBy("part", F.col("dst").alias("id")).agg(_val(agg)).drop("part")
+    return _weighted(placed.join(shipped, ["part", "src"]), weight).groupBy("part", F.col("dst").alias("id")).agg(_val(agg)).drop("part")
 
 
 def _placed(edges: DataFrame, partitions: int) -> DataFrame:
@@ -79,13 +85,15 @@ class PreparedHubSplit:
         self.pull.unpersist()
 
 
-def push(edges: DataFrame, vec: DataFrame, protection: str = "buffer", agg: str = "sum", partitions: int | None = None) -> DataFrame:
+def push(edges: DataFrame, vec: DataFrame, protection: str = "buffer", agg: str = "sum", partitions: int | None = None, weight: Column | None = None) -> DataFrame:
     """atomic: each contribution travels alone; buffer: task-private sums are merged; dst_partition: values go to the owners of destinations."""
     if protection == "atomic":
-        return _sent(edges, vec).select("dst", "val").repartition("dst").groupBy(F.col("dst").alias("id")).agg(_val(agg))
+        return _sent(edges, vec, weight).select("dst", "val").repartition("dst").groupBy(F.col("dst").alias("id")).agg(_val(agg))
     if protection == "dst_partition":
+        if weight is not None:
+            raise ValueError("owners of destinations take no weights")
         return push_owned(edges, vec, agg, partitions)
-    return _sent(edges, vec).groupBy(F.col("dst").alias("id")).agg(_val(agg))
+    return _sent(edges, vec, weight).groupBy(F.col("dst").alias("id")).agg(_val(agg))
 
 
 def segmented(edges: DataFrame, vec: DataFrame, segments: int = 8, agg: str = "sum") -> DataFrame:
@@ -94,9 +102,9 @@ def segmented(edges: DataFrame, vec: DataFrame, segments: int = 8, agg: str = "s
     return _sent(edges, vec).repartitionByRange(segments, "src").groupBy(F.col("dst").alias("id")).agg(_val(agg))
 
 
-def hub_split(layout: HubSplit, vec: DataFrame, agg: str = "sum", partitions: int | None = None) -> DataFrame:
-    """Push into the hubs, pull for all others; the two sets of destinations are disjoint."""
-    return push(layout.flipped.select("src", "dst"), vec, "buffer", agg).unionByName(pull(layout.sparse, vec, "routed", agg, partitions))
+def hub_split(layout: HubSplit, vec: DataFrame, agg: str = "sum", partitions: int | None = None, weight: Column | None = None) -> DataFrame:
+    """Push into the hubs, pull for all others; the two sets of destinations are disjoint. ``weight``, over src and dst, is added to each value sent."""
+    return push(layout.flipped.select("src", "dst"), vec, "buffer", agg, weight=weight).unionByName(pull(layout.sparse, vec, "routed", agg, partitions, weight))
 
 
 def planned(layout: HubSplit, vec: DataFrame, agg: str = "sum", partitions: int | None = None) -> DataFrame:

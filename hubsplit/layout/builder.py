@@ -38,9 +38,12 @@ def dense_numbers(df: DataFrame, name: str, *order: str) -> DataFrame:
     return ranged.withColumn("_part", part).join(F.broadcast(table), "_part").withColumn(name, F.col("_start") + F.col("_m").bitwiseAND(F.lit((1 << 33) - 1))).drop("_m", "_part", "_start")
 
 
-def relabel(classes: DataFrame) -> DataFrame:
-    """old_id, new_id, cls, hub_rank: hubs by rank, then feeders, then fringe, either in their initial order."""
+def relabel(classes: DataFrame, inner: DataFrame | None = None) -> DataFrame:
+    """old_id, new_id, cls, hub_rank: hubs by rank, then feeders, then fringe, either in their initial order or in ``inner`` (old_id, new_id)."""
     keyed = classes.select(F.col("id").alias("old_id"), "cls", "hub_rank", F.coalesce("hub_rank", F.lit(-1)).alias("_r"))
+    if inner is not None:
+        keyed = keyed.join(inner.select("old_id", F.col("new_id").alias("_i")), "old_id", "left")
+        return dense_numbers(keyed, "new_id", "cls", "_r", "_i", "old_id").select("old_id", "new_id", "cls", "hub_rank")
     return dense_numbers(keyed, "new_id", "cls", "_r", "old_id").select("old_id", "new_id", "cls", "hub_rank")
 
 
@@ -84,7 +87,8 @@ class HubSplit:
         self.sparse.write.mode("overwrite").parquet(f"{path}/sparse")
         self.hubs.write.mode("overwrite").parquet(f"{path}/hubs")
         spark = self.sparse.sparkSession
-        spark.createDataFrame([(json.dumps({"h": self.h, "blocks": self.blocks}),)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
+        facts = {"h": self.h, "blocks": self.blocks, "print": self.fingerprint()}
+        spark.createDataFrame([(json.dumps(facts),)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> HubSplit:
@@ -92,6 +96,16 @@ class HubSplit:
         flipped = spark.read.parquet(f"{path}/flipped").select(F.col("block").cast("long"), "src", "dst", "hub_rank")
         return cls(flipped, spark.read.parquet(f"{path}/sparse"), spark.read.parquet(f"{path}/hubs"), facts["h"], facts["blocks"], facts)
 
+    def fingerprint(self) -> list[str]:
+        """Counts and order-free hash sums of both blocks of edges."""
+        sums = [F.count(F.lit(1)), F.sum(F.xxhash64("src", "dst").cast("decimal(38,0)"))]
+        return [str(x) for part in (self.flipped, self.sparse) for x in part.agg(*sums).first()]
+
+    def verify(self) -> None:
+        """Raises ValueError where a loaded layout isn't the one that was saved."""
+        if (found := self.fingerprint()) != self.facts.get("print"):
+            raise ValueError(f"the stored layout has changed: {found}, not {self.facts.get('print')}")
+
 
 def layout_stats(g: Graph, layout: HubSplit) -> DataFrame:
     """Counts of the layout, from one grouping of the ends of all edges by vertex."""

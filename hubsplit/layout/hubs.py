@@ -76,10 +76,21 @@ def block_sources_onepass(g: Graph, ranks: DataFrame, h: int, max_blocks: int |
     return near.groupBy(F.expr(f"hub_rank div {h} + 1").alias("block")).agg(F.count_distinct("src").alias("hv"))
 
 
-def admitted(table: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """block_sources with the column admitted: the first block, and each next one while its sources stay above the threshold."""
+def union_base(g: Graph, ranks: DataFrame, h: int) -> int:
+    """The other base of admission: hubs of the first block and their sources together."""
+    hub = sized(ranks.filter(F.col("hub_rank") < h).select(F.col("id").alias("dst")), h)
+    sources = g.edges.join(hub, "dst", "left_semi").select(F.col("src").alias("id"))
+    return sources.unionByName(hub.withColumnRenamed("dst", "id")).distinct().count()
+
+
+def admitted(table: DataFrame, threshold: float = THRESHOLD, base: int | None = None, strict: bool = True) -> DataFrame:
+    """block_sources with the column admitted: the first block, and each next one while its sources stay above the threshold.
+
+    base: what the threshold is a share of (None: sources of the first block); strict False also takes blocks that just reach it.
+    """
     order = Window.orderBy("block")
-    passes = (F.col("block") == 1) | (F.col("hv") > threshold * F.first("hv").over(order))
+    least = threshold * (F.first("hv").over(order) if base is None else F.lit(base))
+    passes = (F.col("block") == 1) | (F.col("hv") > least if strict else F.col("hv") >= least)
     return table.withColumn("_p", passes.cast("int")).withColumn("admitted", F.min("_p").over(order.rowsBetween(Window.unboundedPreceding, 0)) == 1).drop("_p")
 
 

@@ -69,3 +69,14 @@ def bitmaps(edges: DataFrame) -> DataFrame:
     """(dst, bucket, n, bits): sources of each destination as bitmaps over buckets of 32,768 ids."""
     bits = F.bitmap_construct_agg(F.bitmap_bit_position("src"))
     return edges.groupBy("dst", F.bitmap_bucket_number("src").alias("bucket")).agg(bits.alias("bits")).select("dst", "bucket", F.bitmap_count("bits").alias("n"), "bits")
+
+
+def bitmap_edges(rows: DataFrame) -> DataFrame:
+    """bitmaps() back to (src, dst); ids from 0 upwards. Bucket 0 holds id 0 alone, bucket b the 32,768 ids from (b - 1) * 32768 + 1 on."""
+
+    @F.pandas_udf("array<int>")
+    def places(column: pd.Series) -> pd.Series:
+        return column.map(lambda b: np.flatnonzero(np.unpackbits(np.frombuffer(b, "uint8"), bitorder="little")).astype("int32"))
+
+    first = F.when(F.col("bucket") > 0, (F.col("bucket") - 1) * 32768 + 1).otherwise(0)
+    return rows.select("dst", first.alias("first"), F.explode(places("bits")).alias("place")).select((F.col("first") + F.col("place")).cast("long").alias("src"), "dst")

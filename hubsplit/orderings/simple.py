@@ -40,7 +40,7 @@ def order_by_community(g: Graph, iterations: int = 2) -> DataFrame:
 
 
 def order_random(g: Graph, seed: int = 0) -> DataFrame:
-    return _numbered(g.vertices.select(F.col("id").alias("old_id"), F.xxhash64("id", F.lit(seed)).alias("_k")), "_k", "old_id")
+    return _numbered(g.vertices.select(F.col("id").alias("old_id"), F.md5(F.concat_ws(":", F.col("id").cast("string"), F.lit(str(seed)))).alias("_k")), "_k", "old_id")
 
 
 def relabelled(g: Graph, order: DataFrame) -> Graph:

@@ -72,8 +72,22 @@ def doc_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.join(least.select("x", "src"), "x").filter("doc_id > src").select("src", F.col("doc_id").alias("dst"))
 
 
-GRAPHS = {f.__name__: f for f in (word_next, conv_next, doc_word, page_link, part_next, part_supp, user_next, cust_part, hierarchy, doc_dup)}
+def bench_doc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Benchmark item -> documents that share eight consecutive words with it."""
 
+    def grams(name: str, key: str, prefix: str) -> DataFrame:
+        words = F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(1))
+        # words as a lambda variable: else the optimizer puts the expression into the inner lambda, once for each gram
+        gram = F.transform(F.array(words), lambda w: F.when(F.size(w) >= 8, F.transform(F.sequence(F.lit(1), F.size(w) - 7), lambda i: F.concat_ws(" ", F.slice(w, i, 8)))))[0]
+        return load(spark, sf_dir, name, key, "text").select(F.concat(F.lit(prefix), key).alias(key), F.explode(F.array_distinct(gram)).alias("gram"))
+
+    items = grams("benchmark", "item_id", "b").withColumnRenamed("item_id", "src")
+    return grams("documents", "doc_id", "d").withColumnRenamed("doc_id", "dst").join(items, "gram").select("src", "dst")
+
+
+GRAPHS = {f.__name__: f for f in (word_next, conv_next, doc_word, page_link, part_next, part_supp, user_next, cust_part, hierarchy, doc_dup, bench_doc)}
+
+_GRAMS = r"SELECT DISTINCT '{2}' || id AS id, list_aggregate(w[i:i + 7], 'string_agg', ' ') AS gram FROM (SELECT {1} AS id, regexp_extract_all(lower(text), '[\p{{L}}]+') AS w FROM {0}), unnest(range(1, len(w) - 6)) AS u(i)"
 _NEXT = r"SELECT w[i] AS src, w[i + 1] AS dst FROM (SELECT regexp_extract_all(lower(text), '[\p{{L}}]+') AS w FROM {0}), unnest(range(1, len(w))) AS u(i)"
 SQL = {
     "word_next": _NEXT.format("documents"),
@@ -86,6 +100,7 @@ SQL = {
     "cust_part": "SELECT 'c' || o_custkey AS src, 'p' || l_partkey AS dst FROM orders JOIN lineitem ON o_orderkey = l_orderkey",
     "hierarchy": "SELECT 'c' || c_custkey AS src, 'n' || c_nationkey AS dst FROM customer UNION ALL SELECT 's' || s_suppkey, 'n' || s_nationkey FROM supplier UNION ALL SELECT 'n' || n_nationkey, 'r' || n_regionkey FROM nation",
     "doc_dup": "WITH l AS (SELECT doc_id, trim(x) AS x FROM (SELECT doc_id, unnest(string_split(lower(text), chr(10))) AS x FROM documents) WHERE length(trim(x)) >= 20), g AS (SELECT x, min(doc_id) AS src FROM l GROUP BY x) SELECT src, doc_id AS dst FROM l JOIN g USING (x) WHERE doc_id > src",
+    "bench_doc": f"SELECT a.id AS src, b.id AS dst FROM ({_GRAMS.format('benchmark', 'item_id', 'b')}) a JOIN ({_GRAMS.format('documents', 'doc_id', 'd')}) b USING (gram)",
 }
 
 

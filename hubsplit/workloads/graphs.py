@@ -19,7 +19,7 @@ from ..queries import REGISTRY, query
 from ..sources import registry
 
 #: Hubs per block and candidate blocks of each graph's workload: the given graphs are far smaller than a cache level.
-HUBS = {"word_next": (256, 8), "conv_next": (256, 8), "doc_word": (256, 32), "page_link": (16, 8), "part_next": (256, 8), "part_supp": (16, 8), "user_next": (16, 12), "cust_part": (256, 8), "hierarchy": (4, 4), "doc_dup": (64, 8)}
+HUBS = {"word_next": (256, 8), "conv_next": (256, 8), "doc_word": (256, 32), "page_link": (16, 8), "part_next": (256, 8), "part_supp": (16, 8), "user_next": (16, 12), "cust_part": (256, 8), "hierarchy": (4, 4), "doc_dup": (64, 8), "bench_doc": (4, 4)}
 MAIN = ("word_next", "part_next", "page_link")
 #: Before a graph's name: no cap, every vertex with an edge into it is a candidate. Kinds of queries held on these too.
 WHOLE = "whole_"
