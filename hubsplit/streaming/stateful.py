@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from .events import drained, event_stream
+from .events import drained, event_stream, final_state
 
 
 def closed_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -20,7 +20,7 @@ def closed_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def sessions(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataFrame:
     w = event_stream(spark, sf_dir).withWatermark("ts", "10 minutes").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(w).select("user_id", F.unix_micros("w.start").alias("start_us"), "n")
+    return final_state(w).select("key.user_id", F.unix_micros("value.session_window.start").alias("start_us"), F.col("value.count").alias("n"))
 
 
 def clicks_before_purchases(spark: SparkSession, sf_dir: str, width: str = "1 hour") -> DataFrame:
