@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from .events import drained, event_stream, final_state
+from .events import appended, drained, event_stream, final_state
 
 
 def closed_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,4 +44,4 @@ def successive_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     events = event_stream(spark, sf_dir).select("user_id", "event_id", "ts", "event_type")
     edges = events.groupBy("user_id").applyInPandasWithState(link, "user_id long, src string, dst string", "last string", "append", GroupStateTimeout.NoTimeout)
-    return drained(edges, "append")
+    return appended(edges).filter("src is not null")

@@ -31,3 +31,10 @@ def test_sessions_open_and_closed(spark, given):
     want = [(1, at(0), 3), (1, at(71), 1), (1, at(500), 1), (2, at(0), 2), (2, at(60), 1), (2, at(5000), 1)]
     assert sorted(map(tuple, got.collect())) == want
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == before
+
+
+def test_edges_of_users(spark, given):
+    got = stateful.successive_edges(spark, given)
+    assert not held_by_driver(got)
+    # user 1: a, b, null, a, b; an edge from a null type is none, one into it is
+    assert sorted(map(tuple, got.collect()), key=str) == sorted([(1, "a", "b"), (1, "b", None), (1, "a", "b"), (2, "a", "b"), (2, "b", "c"), (2, "c", "a")], key=str)
