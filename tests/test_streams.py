@@ -38,3 +38,9 @@ def test_edges_of_users(spark, given):
     assert not held_by_driver(got)
     # user 1: a, b, null, a, b; an edge from a null type is none, one into it is
     assert sorted(map(tuple, got.collect()), key=str) == sorted([(1, "a", "b"), (1, "b", None), (1, "a", "b"), (2, "a", "b"), (2, "b", "c"), (2, "c", "a")], key=str)
+
+
+def test_copies_come_once(spark, given):
+    got = events.deduplicated(spark, given)
+    assert not held_by_driver(got)
+    assert sorted(r["event_id"] for r in got.collect()) == [100, 101, 102, 103, 104, 200, 201, 202, 203]
