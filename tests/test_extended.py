@@ -139,6 +139,13 @@ def test_clock_measures(some):
     assert timing.overhead_iterations(6, 2) == 3 and timing.fb_speed(0.4, 0.2) == 2
 
 
-def test_example_reuse(spark):
-    got = {r["way"]: (r["accesses"], r["hits"]) for r in REGISTRY["example_timeline"][0](spark, "").collect()}
+#: The worked example's edges into its two hubs, 3 and 7, by old ids.
+EXAMPLE_HUB_EDGES = ((2, 3), (5, 3), (6, 3), (7, 3), (8, 3), (2, 7), (3, 7), (5, 7), (6, 7))
+
+
+def test_example_reuse(spark, tmp_path):
+    # an order of two lines for each edge, and one edge into a vertex that is no hub
+    lines = [(order, part, 1, line) for order, edge in enumerate([*EXAMPLE_HUB_EDGES, (3, 4)]) for line, part in enumerate(edge)]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long, l_suppkey long, l_linenumber int").write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = {r["way"]: (r["accesses"], r["hits"]) for r in REGISTRY["example_timeline"][0](spark, str(tmp_path)).collect()}
     assert got["pull"] == (9, 0) and got["push"][0] == 9 and got["push"][1] >= 6
