@@ -23,3 +23,14 @@ def test_triangles_by_colours(spark, name, monkeypatch):
     counted = iterative.triangle_count(Graph.from_edges(made, dedupe=False))
     plan = counted._jdf.queryExecution().executedPlan().toString()
     assert "Join" not in plan and counted.first()["triangles"] == want  # no wedge is a row
+
+
+def test_other_wedges_than_those_of_hubs_are_no_rows(spark):
+    rng = random.Random(9)
+    edges = sorted({(rng.randrange(25), rng.randrange(25)) for _ in range(160)})
+    und = {frozenset(e) for e in edges if e[0] != e[1]}
+    degree = {v: sum(v in e for e in und) for v in range(25)}
+    hubs = set(sorted(degree, key=lambda v: (-degree[v], v))[:6])
+    found = [t for t in itertools.combinations(range(25), 3) if {frozenset(t[:2]), frozenset(t[1:]), frozenset(t[::2])} <= und]
+    r = iterative.triangle_count_hubs(Graph.from_edges(spark.createDataFrame([*edges, *edges], "src long, dst long"), dedupe=False), 6).first()
+    assert (r["triangles"], r["at_hubs"]) == (len(found), sum(len(hubs & set(t)) > 1 for t in found))
