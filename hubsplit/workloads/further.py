@@ -170,7 +170,7 @@ def _layer(spark: SparkSession, sf_dir: str, agg: str) -> DataFrame:
 # --- triangles, codecs ---------------------------------------------------------------------------------------------------
 _TRIANGLES = ", u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e WHERE src <> dst) SELECT count(*) AS triangles FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b"
 for _name in (*MAIN, "user_next", "doc_dup"):
-    query(f"triangles_hub_{_name}", base_sql(_name) + _TRIANGLES)(lambda s, d, n=_name: iterative.triangle_count_hubs(Graph.from_edges(registry.edges(s, d, n), dedupe=False), HUBS[n][0]).select("triangles"))
+    query(f"triangles_hub_{_name}", base_sql(_name) + _TRIANGLES)(lambda s, d, n=_name: iterative.triangle_count_hubs(Graph.from_edges(registry.edges(s, d, n), dedupe=False), HUBS[n][0], registry.pairs(s, d, n)).select("triangles"))
 for _name in (_NUM, "user_next"):
     query(f"bitmap_round_trip_{_name}", base_sql(_name) + "SELECT dst, src FROM e")(lambda s, d, n=_name: codecs.bitmap_edges(codecs.bitmaps(graph(s, d, n).edges)))
 

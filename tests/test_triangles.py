@@ -75,3 +75,10 @@ def test_words_of_one_number_are_told(monkeypatch):
     rows = [(r["bucket"], (r["numbers"], r["words"])) for b in words.lots([pa.array(["x", "y"], "large_string")], [np.array([True, False])], 0) for r in b.to_pylist()]
     a, b = words.settled(words.BUCKETS, [r for k, r in rows if k >= words.BUCKETS])
     assert len(a) == 1 and (a == b).all()
+
+
+def test_hubs_are_looked_up_without_joins(spark):
+    made = spark.createDataFrame([(i, j) for i in range(12) for j in range(i)], "src long, dst long")
+    counted = iterative.triangle_count_hubs(Graph.from_edges(made, dedupe=False), 4)
+    assert "Join" not in counted._jdf.queryExecution().executedPlan().toString()  # no wedge at a hub is a row
+    assert tuple(counted.first()) == (220, 52)
